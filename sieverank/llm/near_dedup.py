@@ -36,6 +36,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..cluster import ship
 from . import kernel
 from .components import components
 from .store import materialise
@@ -122,6 +123,7 @@ def _judge(percent: int):
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 75, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) of each document of ``docs``."""
+    ship(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null")
     signed = materialise(texts.mapInArrow(_signer(words, bands, rows), "doc_id long, n_shingles long, high long, low long, keys array<long>"), "sketches")
     plain = signed.groupBy("doc_id").agg(F.min(F.struct("high", "low", "n_shingles")).alias("s")).select("doc_id", "s.*")
