@@ -15,6 +15,25 @@ def op4_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_table(spark, sf_dir, "documents"))
 
 
+def op5_token_id_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from sieverank import _tokenizer_assets
+
+    from .store import fresh_path
+    from .token_store import read_store, write_store
+
+    folder = fresh_path(spark, "tokens")
+    manifest = write_store(_table(spark, sf_dir, "documents"), folder, _tokenizer_assets.path("byte_bpe_50k.json"), end_id=0)
+    return read_store(spark, manifest)
+
+
+def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from sieverank import _tokenizer_assets
+
+    from .token_spans import token_counts
+
+    return token_counts(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), ("source", "lang", "text"))
+
+
 def op7_greedy_string_tiling(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .decontaminate import leaked_items
 
