@@ -9,6 +9,14 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op3_bpe_transducer(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from sieverank import _tokenizer_assets
+
+    from .bpe import encoded_digests
+
+    return encoded_digests(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
 def op4_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .near_dedup import near_duplicates
 
