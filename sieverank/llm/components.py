@@ -47,3 +47,18 @@ def components(edges: DataFrame, left: str, right: str, limit: int = 40) -> Data
     return roots.select(F.col("u").alias("vertex"), "root").union(
         now.select(F.col("v").alias("vertex"), F.col("v").alias("root")).distinct()
     )
+
+
+def forest_roots(edges: DataFrame, child: str, parent: str) -> DataFrame:
+    """(vertex, root) where each vertex has one parent at most and no path returns.
+
+    Every round doubles the length of the paths that are cut short.
+    """
+    now = materialise(edges.select(F.col(child).alias("vertex"), F.col(parent).alias("root")), "climb")
+    while True:
+        above = now.select(F.col("vertex").alias("root"), F.col("root").alias("higher"))
+        step = materialise(now.join(above, "root", "left").select("vertex", F.coalesce("higher", "root").alias("root"), F.col("higher").isNotNull().alias("moved")), "climb")
+        now = step.drop("moved")
+        if step.where("moved").isEmpty():
+            break
+    return materialise(now.union(now.select(F.col("root").alias("vertex"), "root").distinct()), "roots")

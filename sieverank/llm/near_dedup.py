@@ -12,11 +12,13 @@ Plan, for links ``100 * |A & B| >= percent * |A | B|``:
 
 1. one Arrow pass: set size, 128-bit set digest, one key per band;
 2. equal sets collapse to their least doc_id (a partial aggregate);
-3. in each band bucket every representative is paired with the bucket's hub,
-   the member of least rank, and the pairs are verified on full sets;
+3. a representative's company is the number of bucket mates over its buckets;
+   each one is paired with the hub of most company in any of its buckets, and
+   the pairs are verified on full sets;
 4. verified pairs are contracted to components.  Only buckets that still hold
    several components go on: there, members outside the bucket's largest
-   component meet the members of other components, which are verified too.
+   component meet the members of other components, which are verified too
+   unless parity bitmaps of the sets prove them apart.
    Pairs inside one component need no test, so copies are never expanded, and
    no pair of different components that shares a bucket goes untested.
 
@@ -38,11 +40,12 @@ from pyspark.sql import functions as F
 
 from ..cluster import ship
 from . import kernel
-from .components import components
+from .components import components, forest_roots
 from .store import materialise
 
 #: 1 - (1 - 0.75**6)**56 > 0.99998: chance that a pair at the threshold shares a bucket.
 BANDS, ROWS = 56, 6
+PARITY_WORDS = 16
 
 
 def sketch(values: np.ndarray, size: int) -> np.ndarray:
@@ -74,12 +77,23 @@ def band_keys(coordinates: np.ndarray, bands: int) -> np.ndarray:
     return acc
 
 
+def parity(values: np.ndarray) -> np.ndarray:
+    """Bitmap in which each member of the set flips one bit.
+
+    Bits that differ between two sets' bitmaps come from members of one set
+    alone, so there are at most as many as the symmetric difference is large.
+    """
+    bits = np.bincount((values & np.uint64(64 * PARITY_WORDS - 1)).astype(np.int64), minlength=64 * PARITY_WORDS) & 1
+    return np.packbits(bits.astype(np.uint8)).view(np.int64)
+
+
 def _signer(words: int, bands: int, rows: int):
     def run(batches):
         for part in kernel.slices(batches):
-            sizes, high, low, keys = [], [], [], []
+            sizes, high, low, keys, parities = [], [], [], [], []
             for values in kernel.shingle_sets(*kernel.utf8(part.column("text")), words):
                 sizes.append(len(values))
+                parities.append(parity(values))
                 if not len(values):
                     high.append(0), low.append(0), keys.append(np.empty(0, np.int64))
                     continue
@@ -91,9 +105,9 @@ def _signer(words: int, bands: int, rows: int):
             yield pa.RecordBatch.from_arrays(
                 [
                     part.column("doc_id").cast(pa.int64()), pa.array(sizes, pa.int64()), pa.array(high, pa.int64()), pa.array(low, pa.int64()),
-                    pa.ListArray.from_arrays(pa.array(ends), pa.array(flat)),
+                    pa.ListArray.from_arrays(pa.array(ends), pa.array(flat)), pa.array(parities, pa.list_(pa.int64())),
                 ],
-                names=["doc_id", "n_shingles", "high", "low", "keys"],
+                names=["doc_id", "n_shingles", "high", "low", "keys", "parity"],
             )
 
     return run
@@ -125,33 +139,41 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 75, bands: i
     """(doc_id, n_shingles, component_id, kept) of each document of ``docs``."""
     ship(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null")
-    signed = materialise(texts.mapInArrow(_signer(words, bands, rows), "doc_id long, n_shingles long, high long, low long, keys array<long>"), "sketches")
+    signed = materialise(texts.mapInArrow(_signer(words, bands, rows), "doc_id long, n_shingles long, high long, low long, keys array<long>, parity array<long>"), "sketches")
     plain = signed.groupBy("doc_id").agg(F.min(F.struct("high", "low", "n_shingles")).alias("s")).select("doc_id", "s.*")
 
     groups = materialise(plain.where("n_shingles > 0").groupBy("high", "low").agg(F.min("doc_id").alias("rep")), "copies")
     reps = signed.where("n_shingles > 0").join(groups.select(F.col("rep").alias("doc_id"), "high", "low"), ["doc_id", "high", "low"], "left_semi")
-    members = materialise(
-        reps.select("doc_id", "n_shingles", F.explode("keys").alias("bucket")).withColumn("rank", F.xxhash64("doc_id", F.lit(5))), "buckets"
-    )
-    hubs = materialise(
-        members.groupBy("bucket").agg(F.min(F.struct("rank", "doc_id", "n_shingles")).alias("hub"), F.count("*").alias("n")).where("n > 1"), "hubs"
-    ).select("bucket", F.col("hub.rank").alias("hub_rank"), F.col("hub.doc_id").alias("hub"), F.col("hub.n_shingles").alias("hub_size"))
-    shared = materialise(members.join(hubs, "bucket"), "shared")
+    members = materialise(reps.select("doc_id", "n_shingles", F.explode("keys").alias("bucket")), "buckets")
+    full = materialise(members.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1"), "full-buckets")
+    shared = materialise(members.join(full, "bucket"), "shared")
+    company = materialise(shared.groupBy("doc_id").agg((-F.sum("n")).alias("rank")), "company")
+    ranked = materialise(shared.join(company, "doc_id"), "ranked")
+    hubs = materialise(ranked.groupBy("bucket").agg(F.min(F.struct("rank", "doc_id", "n_shingles")).alias("hub")), "hubs")
+    hubs = hubs.select("bucket", F.col("hub.rank").alias("hub_rank"), F.col("hub.doc_id").alias("hub"), F.col("hub.n_shingles").alias("hub_size"))
 
     fits = lambda x, y: F.least(x, y) * 100 >= F.greatest(x, y) * percent  # noqa: E731  else no overlap is enough
     first = (
-        shared.where(fits("n_shingles", "hub_size") & (F.col("doc_id") != F.col("hub")))
+        ranked.join(hubs, "bucket").where(fits("n_shingles", "hub_size") & (F.col("doc_id") != F.col("hub")))
         .groupBy("doc_id").agg(F.min(F.struct("hub_rank", "hub")).alias("h")).select(F.col("h.hub").alias("a"), F.col("doc_id").alias("b"))
     )
     judged = _verify(texts, materialise(first, "pairs"), words, percent)
-    roots = materialise(components(judged.where("linked"), "a", "b"), "roots")
-
-    rest = _across(shared, roots, fits, judged)
-    more = _verify(texts, rest, words, percent)
-    roots = components(judged.union(more).where("linked"), "a", "b")
-
-    found = plain.join(groups, ["high", "low"], "left").join(roots.withColumnRenamed("vertex", "rep"), "rep", "left")
-    component = F.coalesce(F.when(F.col("n_shingles") > 0, F.coalesce("root", "rep")), F.col("doc_id"))
+    roots = forest_roots(judged.where("linked"), "b", "a")
+
+    rest = _across(shared, roots, signed, judged, percent)
+    if not rest.isEmpty():
+        of = lambda x: roots.select(F.col("vertex").alias(x), F.col("root").alias(f"{x}_root"))
+        links = _verify(texts, rest, words, percent).where("linked").join(of("a"), "a", "left").join(of("b"), "b", "left")
+        links = materialise(links.select(F.coalesce("a_root", "a").alias("x"), F.coalesce("b_root", "b").alias("y")), "root-links")
+        if not links.isEmpty():
+            merged = materialise(components(links, "x", "y").toDF("root", "top"), "merged")
+            roots = roots.join(merged, "root", "full").select(F.coalesce("vertex", "root").alias("vertex"), F.coalesce("top", "root").alias("root"))
+            roots = materialise(roots, "roots")
+    least = materialise(roots.groupBy("root").agg(F.min("vertex").alias("least")), "least")
+    named = roots.join(least, "root").select(F.col("vertex").alias("rep"), "least")
+
+    found = plain.join(groups, ["high", "low"], "left").join(named, "rep", "left")
+    component = F.coalesce(F.when(F.col("n_shingles") > 0, F.coalesce("least", "rep")), F.col("doc_id"))
     return found.select("doc_id", "n_shingles", component.alias("component_id"), (component == F.col("doc_id")).alias("kept"))
 
 
@@ -165,18 +187,28 @@ def _verify(texts: DataFrame, pairs: DataFrame, words: int, percent: int) -> Dat
     return materialise(joined.mapInArrow(_judge(percent), "a long, b long, linked boolean"), "judged")
 
 
-def _across(shared: DataFrame, roots: DataFrame, fits, judged: DataFrame) -> DataFrame:
-    """Untested pairs (a, b) of different components that share a bucket."""
+def _across(shared: DataFrame, roots: DataFrame, signed: DataFrame, judged: DataFrame, percent: int) -> DataFrame:
+    """Untested pairs (a, b) of different components that share a bucket.
+
+    The parity bitmaps bound the sets' symmetric difference from below, so a
+    pair that they rule out cannot reach the threshold.
+    """
     member = (
-        shared.select("bucket", "doc_id", "n_shingles").join(roots.withColumnRenamed("vertex", "doc_id"), "doc_id", "left")
-        .withColumn("root", F.coalesce("root", "doc_id"))
-    )
+        shared.select("bucket", "doc_id").join(roots.withColumnRenamed("vertex", "doc_id"), "doc_id", "left").withColumn("root", F.coalesce("root", "doc_id"))
+    )
     sized = member.groupBy("bucket", "root").agg(F.count("*").alias("n"))
     split = sized.groupBy("bucket").agg(F.count("*").alias("roots"), F.max(F.struct("n", "root")).alias("top")).where("roots > 1")
     split = materialise(split.select("bucket", F.col("top.root").alias("top")), "split-buckets")
     open_ = materialise(member.join(split, "bucket"), "open-members")
-    few = open_.where("root <> top").select("bucket", F.col("doc_id").alias("x"), F.col("root").alias("xr"), F.col("n_shingles").alias("xn"))
-    pairs = few.join(open_, "bucket").where((F.col("xr") != F.col("root")) & fits("xn", "n_shingles"))
-    pairs = pairs.select(F.least("x", "doc_id").alias("a"), F.greatest("x", "doc_id").alias("b")).distinct()
+    parity = [F.col("parity")[k].alias(f"p{k}") for k in range(PARITY_WORDS)]
+    marks = signed.join(open_.select("doc_id").distinct(), "doc_id", "left_semi").groupBy("doc_id").agg(F.min(F.struct("n_shingles", "parity")).alias("s"))
+    marks = materialise(marks.select("doc_id", "s.*").select("doc_id", "n_shingles", *parity), "marks")
+    open_ = materialise(open_.join(marks, "doc_id"), "open-members")
+    few = open_.where("root <> top").drop("top")
+    few = few.select("bucket", *(F.col(c).alias(f"x_{c}") for c in few.columns if c != "bucket"))
+    differ = sum((F.bit_count(F.col(f"p{k}").bitwiseXOR(F.col(f"x_p{k}"))) for k in range(1, PARITY_WORDS)), F.bit_count(F.col("p0").bitwiseXOR(F.col("x_p0"))))
+    near = differ * (100 + percent) <= (F.col("n_shingles") + F.col("x_n_shingles")) * (100 - percent)
+    pairs = few.join(open_, "bucket").where((F.col("x_root") != F.col("root")) & near)
+    pairs = pairs.select(F.least("x_doc_id", "doc_id").alias("a"), F.greatest("x_doc_id", "doc_id").alias("b")).distinct()
     done = judged.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     return materialise(pairs.join(done, ["a", "b"], "left_anti"), "open-pairs")
