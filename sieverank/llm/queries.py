@@ -48,6 +48,12 @@ def op7_greedy_string_tiling(spark: SparkSession, sf_dir: str) -> DataFrame:
     return leaked_items(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
 
 
+def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .secrets import secret_report
+
+    return secret_report(_table(spark, sf_dir, "documents"))
+
+
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .quality import quality
 
@@ -65,6 +71,6 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    from . import line_dedup
+    from . import line_dedup, secrets
 
-    return {"op10_line_dedup": line_dedup.ORACLE}
+    return {"op8_secret_scan": secrets.ORACLE, "op10_line_dedup": line_dedup.ORACLE}
