@@ -207,37 +207,20 @@ def frequent_words(texts: DataFrame, merger: Merger, lexicon_words: int) -> dict
     return {w: merger.merge(w) for w in words}
 
 
-def _coder(tokenizer, lexicon):
+def _coder(tokenizer, lexicon, with_ids: bool):
     def run(batches):
         known = encoder(tokenizer, lexicon)
         for part in kernel.slices(batches, limit=pieces.SLICE_BYTES):
             rows = known.encode(part.column("text"))
-            yield pa.RecordBatch.from_arrays(
-                [
-                    part.column("doc_id"), pa.array([len(x) for x in rows], pa.int64()),
-                    pa.array([hashlib.sha256(x.astype("<u4").tobytes()).hexdigest() for x in rows], pa.string()),
-                    pa.array([hashlib.sha256(known.merger.decode(x).encode()).hexdigest() for x in rows], pa.string()),
-                ],
-                names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
-            )
-
-    return run
-
-
-def _id_lister(tokenizer, lexicon):
-    def run(batches):
-        known = encoder(tokenizer, lexicon)
-        for part in kernel.slices(batches, limit=pieces.SLICE_BYTES):
-            rows = known.encode(part.column("text"))
-            ends = np.cumsum([0, *map(len, rows)])
-            flat = np.concatenate(rows) if rows else np.empty(0, np.uint32)
-            yield pa.RecordBatch.from_arrays(
-                [
-                    part.column("doc_id"), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat.astype(np.int32))),
-                    pa.array([known.merger.decode(x) for x in rows], pa.string()),
-                ],
-                names=["doc_id", "ids", "decoded"],
-            )
+            columns = {
+                "doc_id": part.column("doc_id"), "n_tokens": pa.array([len(x) for x in rows], pa.int64()),
+                "ids_sha256": pa.array([hashlib.sha256(x.astype("<u4").tobytes()).hexdigest() for x in rows], pa.string()),
+                "decoded_sha256": pa.array([hashlib.sha256(known.merger.decode(x).encode()).hexdigest() for x in rows], pa.string()),
+            }
+            if with_ids:
+                flat = np.concatenate(rows) if rows else np.empty(0, np.uint32)
+                columns["ids"] = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, rows)]), pa.int32()), pa.array(flat.astype(np.int32)))
+            yield pa.RecordBatch.from_arrays(list(columns.values()), names=list(columns))
 
     return run
 
@@ -251,13 +234,16 @@ def _prepared(docs: DataFrame, tokenizer_path: str, lexicon_words: int):
     return texts, spark.sparkContext.broadcast(text), spark.sparkContext.broadcast(compiled)
 
 
+_DIGESTS = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
+
+
 def encoded_digests(docs: DataFrame, tokenizer_path: str, lexicon_words: int = 60_000) -> DataFrame:
     """(doc_id, n_tokens, ids_sha256, decoded_sha256) of each document."""
     texts, tokenizer, lexicon = _prepared(docs, tokenizer_path, lexicon_words)
-    return texts.mapInArrow(_coder(tokenizer, lexicon), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return texts.mapInArrow(_coder(tokenizer, lexicon, False), _DIGESTS)
 
 
 def encoded(docs: DataFrame, tokenizer_path: str, lexicon_words: int = 60_000) -> DataFrame:
-    """(doc_id, ids, decoded): the ids themselves and the text they decode to."""
+    """The same with the ids themselves."""
     texts, tokenizer, lexicon = _prepared(docs, tokenizer_path, lexicon_words)
-    return texts.mapInArrow(_id_lister(tokenizer, lexicon), "doc_id long, ids array<int>, decoded string")
+    return texts.mapInArrow(_coder(tokenizer, lexicon, True), f"{_DIGESTS}, ids array<int>")

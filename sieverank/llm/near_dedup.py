@@ -177,6 +177,15 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 75, bands: i
     return found.select("doc_id", "n_shingles", component.alias("component_id"), (component == F.col("doc_id")).alias("kept"))
 
 
+def without_copies(docs: DataFrame, words: int = 5, percent: int = 75) -> DataFrame:
+    """The rows of ``docs``, all columns as they are, of one document per group.
+
+    Rows that share a doc_id stay or go together; rows without one stay.
+    """
+    gone = materialise(near_duplicates(docs, words, percent).where("not kept").select(F.col("doc_id").alias("_gone")), "copies-gone")
+    return docs.join(gone, F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")
+
+
 def _verify(texts: DataFrame, pairs: DataFrame, words: int, percent: int) -> DataFrame:
     """(a, b, linked) of each pair, decided on the two full shingle sets."""
     wanted = materialise(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct(), "wanted")

@@ -9,6 +9,19 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_tool_call_linking(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .tool_calls import linked_turns
+
+    return linked_turns(_table(spark, sf_dir, "conversations"))
+
+
+def op2_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .store import fresh_path
+    from .warc import read_archives, write_archives
+
+    return read_archives(write_archives(_table(spark, sf_dir, "pages"), fresh_path(spark, "warc")))
+
+
 def op3_bpe_transducer(spark: SparkSession, sf_dir: str) -> DataFrame:
     from sieverank import _tokenizer_assets
 
@@ -71,6 +84,11 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    from . import line_dedup, secrets
-
-    return {"op8_secret_scan": secrets.ORACLE, "op10_line_dedup": line_dedup.ORACLE}
+    from . import line_dedup, secrets, tool_calls, warc
+
+    return {
+        "op1_tool_call_linking": tool_calls.ORACLE,
+        "op2_warc_round_trip": warc.ORACLE,
+        "op8_secret_scan": secrets.ORACLE,
+        "op10_line_dedup": line_dedup.ORACLE,
+    }
