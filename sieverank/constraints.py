@@ -69,7 +69,7 @@ class Term:
             raise ValueError(f"no such aggregate: {self.aggregate}")
         if self.compare not in COMPARE:
             raise ValueError(f"no such comparison: {self.compare}")
-        if self.attribute is None and self.aggregate != "COUNT":
+        if self.attribute is None and self.aggregate not in ("COUNT", "SUM"):
             raise ValueError(f"{self.aggregate} needs an attribute")
 
     def __str__(self) -> str:

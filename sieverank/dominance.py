@@ -49,7 +49,7 @@ def survivors(values: np.ndarray, points: np.ndarray, limit: int, strict_values:
             if len(top) < limit or top[0] < c:
                 keep[r] = True
                 bisect.insort(top, c)
-                del top[: len(top) - limit]
+                del top[: max(0, len(top) - limit)]
         return keep
     kept = np.empty_like(points)
     kept_values = np.empty(len(values), dtype=values.dtype)
