@@ -100,6 +100,8 @@ class Term:
         if not needed <= columns:
             return nothing
         own = F.lit(1) if self.attribute is None else F.col(self.attribute)
+        if not self.where and not self.shift and self.attribute:
+            return F.coalesce(own, F.lit(0)) if self.aggregate == "SUM" else own
         if self.shift:
             own = own - F.lit(self.shift)
         met = own.isNotNull()
@@ -160,6 +162,14 @@ class Term:
         met = COMPARE[need](part, F.lit(self.bound))
         return met if self.aggregate == "SUM" else part.isNull() | met
 
+    def scan_filter(self, columns: set[str]) -> Column | None:
+        """What ``promising`` says, on the bare attribute, in a form that scans take."""
+        need = self._necessary()
+        if need is None or self.where or self.shift or self.attribute not in columns:
+            return None
+        met = COMPARE[need](F.col(self.attribute), F.lit(self.bound))
+        return met | F.col(self.attribute).isNull() if self.aggregate != "SUM" or COMPARE[need](0, self.bound) else met
+
     def promising_value(self, part) -> bool:
         need = self._necessary()
         return need is None or part is None or COMPARE[need](part, self.bound)

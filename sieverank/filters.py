@@ -11,7 +11,9 @@ from .model import RankJoinQuery, _all
 
 def promising(q: RankJoinQuery, i: int) -> DataFrame:
     """Relation i without tuples that cannot be in any satisfying row by themselves."""
-    side = q.narrow(i)
+    df = q.relations[i].df
+    early = [f for f in (t.scan_filter(set(df.columns)) for t in q.terms) if f is not None]
+    side = q.narrow(i, df.where(_all(early)) if early else df)
     tests = [t.promising(F.col(f"c{p}")) for p, t in enumerate(q.terms)]
     return side.where(_all([t for t in tests if t is not None]))
 

@@ -89,10 +89,11 @@ class RankJoinQuery:
     def with_(self, **changes) -> RankJoinQuery:
         return replace(self, **changes)
 
-    def narrow(self, i: int) -> DataFrame:
+    def narrow(self, i: int, df: DataFrame | None = None) -> DataFrame:
         """Relation i as (k, t, v, c0, c1, ...): key, id, value, contributions.
 
-        Payload stays behind and is fetched by id for the winners only.
+        Payload stays behind and is fetched by id for the winners only.  ``df``:
+        the relation's rows when some were filtered out already.
         """
         r = self.relations[i]
         columns = set(r.df.columns)
@@ -105,7 +106,7 @@ class RankJoinQuery:
                 links.append(F.col(self.on[i - 1][1]).alias("l_in"))
             if i < self.n - 1:
                 links.append(F.col(self.on[i][0]).alias("l_out"))
-        out = r.df.select(key.alias("k"), F.col(r.tid).alias("t"), value.alias("v"), *parts, *links)
+        out = (r.df if df is None else df).select(key.alias("k"), F.col(r.tid).alias("t"), value.alias("v"), *parts, *links)
         needed = ["k", *(c for c in ("l_in", "l_out") if c in out.columns)]
         return out.where(_all([F.col(c).isNotNull() for c in needed]))
 
