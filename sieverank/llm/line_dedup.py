@@ -18,7 +18,8 @@ three refinements, each only for lines that shared a key in the one before:
 halves for every distinct line, sixteenths, then single characters inside the
 sixteenth that holds the edit.  Groups need their earliest line only, so a
 group of any size costs one aggregate and no pairs; the edit distance of each
-line and its group's earliest is verified before it counts.
+line and its group's earliest is verified before it counts.  Joins with whole
+tables are merge joins at every size, so that plans do not change with it.
 
 Defined cases: a null text has no lines; a null doc_id comes first; rows equal
 in doc_id and text count as one document and are rewritten alike; an empty
@@ -85,7 +86,7 @@ def dropped_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     found = materialise(
         twice.join(near, ["h1", "h2"], "full").select("h1", "h2", F.coalesce("lead", "first").alias("kept"), F.col("lead").isNotNull().alias("edited")), "repeated"
     )
-    hit = lines.select(*_PLACE, "h1", "h2").join(found, ["h1", "h2"]).where(F.struct(*_PLACE) != F.col("kept"))
+    hit = lines.select(*_PLACE, "h1", "h2").join(found.hint("merge"), ["h1", "h2"]).where(F.struct(*_PLACE) != F.col("kept"))
     return hit.select(*_PLACE, F.when(F.col("edited"), "near").otherwise("exact").alias("kind"), F.col("kept.did").alias("kept_did"), F.col("kept.line_no").alias("kept_line_no"))
 
 
@@ -93,7 +94,7 @@ def _near(docs: DataFrame, likely: DataFrame) -> DataFrame:
     """(h1, h2, lead): lines with an earlier one within one edit, and the earliest."""
     wanted = likely.groupBy("did", "th").agg(F.collect_list(F.struct("line_no", "h1", "h2")).alias("wanted"))
     wanted = materialise(wanted, "wanted-lines")
-    texts = _identified(docs).join(wanted, ["did", "th"]).select("did", "th", F.split("text", "\n", -1).alias("parts"), F.explode("wanted").alias("w"))
+    texts = _identified(docs).join(wanted.hint("merge"), ["did", "th"]).select("did", "th", F.split("text", "\n", -1).alias("parts"), F.explode("wanted").alias("w"))
     texts = texts.select("did", "th", "w.*", F.btrim(F.col("parts")[F.col("w.line_no")], F.lit(" \t\n\x0b\f\r")).alias("s"))
     texts = materialise(texts.dropDuplicates(["h1", "h2"]), "likely-texts")
 
@@ -131,7 +132,7 @@ def deduplicated(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     gone = materialise(gone.withColumnsRenamed({"did": "_did", "th": "_th", "gone": "_gone"}), "dropped")
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     keyed = docs.withColumns({"_did": F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)), "_th": F.xxhash64(text)})
-    joined = keyed.join(gone, ["_did", "_th"], "left")
+    joined = keyed.join(gone.hint("merge"), ["_did", "_th"], "left")
     left = F.array_join(F.filter(F.split("text", "\n", -1), lambda line, k: ~F.array_contains("_gone", k)), "\n")
     changed = {"text": F.when(F.col("_gone").isNull(), F.col("text")).otherwise(left)}
     out = joined.withColumns(changed)
