@@ -4,12 +4,14 @@ Rules on each whole text give the base verdict.  Documents that pass it are
 scored by ``sum(log p_target(g) - log p_raw(g)) / n`` over their n hashed word
 unigrams and bigrams, where the raw multinomial counts every document of the
 corpus and the target multinomial the trusted ones, both with one added to
-each bucket.  The threshold is a low quantile of the trusted documents' own
-scores, so the verdict on a document depends on data alone, not on chance.
+each bucket.  Every second trusted document (by hashed id) is held out of the
+target counts, and the threshold is set below a low quantile of the held-out
+ones' scores, so the verdict on a document depends on data alone, not on chance,
+and documents that the target counts never saw are judged by others like them.
 
 Plan: an Arrow pass adds up bucket counts inside each task and emits one row
 per bucket touched, which a plain sum merges; the weights (``buckets`` floats,
-a fixed size) are broadcast; a second pass scores only the trusted documents to
+a fixed size) are broadcast; a second pass scores only held-out documents to
 place the threshold; the last pass judges every row.  No text is shuffled.
 
 Parameters that bound what reaches the driver: ``trusted_limit`` ids of
@@ -44,8 +46,10 @@ class Rules:
     max_repeat_percent: int = 30
     buckets: int = 1 << 17
     trusted_limit: int = 20_000
-    #: Share of the trusted documents that the threshold may lie above.
+    #: Share of the held-out trusted documents to start from, and how far below
+    #: the threshold lies, as a share of the distance to their median.
     quantile: float = 0.001
+    margin: float = 0.5
 
 
 def _buckets(words: kernel.Words, hashes: np.ndarray, buckets: int) -> tuple[np.ndarray, np.ndarray]:
@@ -169,16 +173,17 @@ def _model(docs: DataFrame, labels: DataFrame, rules: Rules):
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     good = labels.where("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.min("quality").alias("quality")).where("quality = 1")
     ids = good.orderBy(F.xxhash64(F.col("doc_id").cast("long")), "doc_id").limit(rules.trusted_limit).select(F.col("doc_id").cast("long")).toPandas()["doc_id"]
-    trusted = context.broadcast(np.sort(ids.to_numpy(dtype=np.int64)))
+    ids = ids.to_numpy(dtype=np.int64)
+    trusted, held_out = (context.broadcast(np.sort(ids[k::2])) for k in (0, 1))
     sums = texts.mapInArrow(_counter(trusted, rules.buckets), "bucket long, raw long, target long").groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target")).toPandas()
     counts = np.ones((2, rules.buckets))
     for k, name in enumerate(("raw", "target")):
         counts[k, sums["bucket"].to_numpy(dtype=np.int64)] += sums[name].to_numpy(dtype=np.float64)
     logs = np.log(counts / counts.sum(axis=1, keepdims=True))
     weights = context.broadcast(logs[1] - logs[0])
-    scores = texts.mapInArrow(_trusted_scorer(trusted, weights), "score double")
-    placed = scores.agg(F.percentile("score", F.lit(rules.quantile))).first()[0]
-    return weights, float("-inf") if placed is None else placed
+    scores = texts.mapInArrow(_trusted_scorer(held_out, weights), "score double")
+    low, middle = scores.agg(F.percentile("score", F.lit(rules.quantile)), F.percentile("score", F.lit(0.5))).first()
+    return weights, float("-inf") if low is None else low - rules.margin * (middle - low)
 
 
 def quality(docs: DataFrame, labels: DataFrame, rules: Rules = Rules()) -> DataFrame:
