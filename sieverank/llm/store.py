@@ -1,50 +1,5 @@
-"""Shared storage for intermediate tables and files.
+"""Shared storage for intermediate tables and files, as the whole package uses it."""
 
-Everything is placed under the folder named by ``spark.checkpoint.dir``, the
-one place that the driver and all executors can reach.  Only when the session
-leaves it unset (tests on one machine) is a temporary folder chosen.
-"""
+from ..storage import drop_path, fresh_path, materialise, shared_root
 
-from __future__ import annotations
-
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-
-_KEY = "spark.checkpoint.dir"
-
-
-def shared_root(spark: SparkSession) -> str:
-    root = spark.conf.get(_KEY, None) or spark.sparkContext.getConf().get(_KEY)
-    if not root:
-        found = spark.sparkContext._jsc.sc().getCheckpointDir()
-        root = found.get() if found.isDefined() else None
-    if not root:
-        root = "file://" + tempfile.mkdtemp(prefix="sieverank-")
-        spark.sparkContext.setCheckpointDir(root)
-    return root.rstrip("/")
-
-
-def fresh_path(spark: SparkSession, label: str) -> str:
-    return f"{shared_root(spark)}/sieverank/{label}-{uuid.uuid4().hex}"
-
-
-def materialise(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` as a Parquet table in shared storage and read it back.
-
-    Cuts lineage in a way that survives lost executors, and lets a join see
-    two plain shuffles so that adaptive execution may split skewed ones.
-    """
-    spark = df.sparkSession
-    path = fresh_path(spark, label)
-    schema = df.schema
-    df.write.parquet(path)
-    return spark.read.schema(schema).parquet(path)
-
-
-def drop_path(spark: SparkSession, path: str) -> None:
-    """Delete a folder of shared storage that no later plan reads."""
-    jvm = spark.sparkContext._jvm
-    target = jvm.org.apache.hadoop.fs.Path(path)
-    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+__all__ = ["drop_path", "fresh_path", "materialise", "shared_root"]
