@@ -183,6 +183,11 @@ class Term:
             return COMPARE[need](sum(parts), self.bound)
         return all(self.promising_value(p) for p in parts)
 
+    def partial(self, parts: list[Column]) -> Column | None:
+        """``partial_ok`` for sums, on columns; None where single tuples say it all."""
+        need = self._necessary()
+        return COMPARE[need](reduce(operator.add, parts), F.lit(self.bound)) if need and self.aggregate == "SUM" else None
+
     def coordinate(self, part: Column) -> tuple[str, Column] | None:
         """("max", c): more is better; ("same", c): equal only; None: no say."""
         if self.aggregate == "SUM":

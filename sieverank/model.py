@@ -126,8 +126,11 @@ def _all(conditions: list[Column]) -> Column:
     return out
 
 
-def join_all(q: RankJoinQuery, sides: list[DataFrame], broadcast_bytes: int | None = None) -> DataFrame:
-    """Join narrow relations; columns t1, v1, c1_0, ... and k."""
+def join_all(q: RankJoinQuery, sides: list[DataFrame], early: bool = False) -> DataFrame:
+    """Join narrow relations; columns t1, v1, c1_0, ... and k.
+
+    ``early``: between joins, drop partial rows whose sums are past repair.
+    """
     named = []
     for i, df in enumerate(sides, 1):
         own = [F.col(c).alias(c if c == "k" else f"{c}_{i}" if c[0] == "l" else f"{c[0]}{i}" + (f"_{c[1:]}" if c[0] == "c" else "")) for c in df.columns if c != "skip"]
@@ -142,6 +145,9 @@ def join_all(q: RankJoinQuery, sides: list[DataFrame], broadcast_bytes: int | No
             out = out.join(right, "k")
         if q.combination:
             out = out.where(F.col(f"t{i - 1}") < F.col(f"t{i}"))
+        if early and i < q.n:
+            checks = [t.partial([F.col(f"c{x}_{p}") for x in range(1, i + 1)]) for p, t in enumerate(q.terms)]
+            out = out.where(_all([c for c in checks if c is not None]))
     return out
 
 

@@ -34,7 +34,7 @@ def pushdown(q: RankJoinQuery, prune: str = "dominance", reduce_keys: bool = Fal
     on all joins.  For three relations and more, partial rows whose terms can
     no longer be met are dropped between the joins.
     """
-    return RankJoinResult(best(q, feasible(q, join_all(q, pruned_sides(q, prune, reduce_keys, use_remainder)))))
+    return RankJoinResult(best(q, feasible(q, join_all(q, pruned_sides(q, prune, reduce_keys, use_remainder), early=True))))
 
 
 def choose_pruning(q: RankJoinQuery, fraction: float = 0.05, gain: float = 0.8) -> str:
