@@ -46,7 +46,7 @@ def _identified(docs: DataFrame) -> DataFrame:
 
 
 def _bound(j, m: Column, parts: int) -> Column:
-    return F.floor(F.lit(j) * m / parts).cast("int") if not isinstance(j, Column) else F.floor(j * m / parts).cast("int")
+    return F.floor(m * j / parts).cast("int")
 
 
 def _outside(line: Column, m: Column, j, parts: int) -> Column:
