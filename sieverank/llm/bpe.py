@@ -146,7 +146,7 @@ class Encoder:
             f.flush()
             self.lexicon = Lexicon(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ))
         self.unseen: dict[bytes, list[int]] = {}
-        self.memo = pieces.Memo(self._encode)
+        self.memo = pieces.Memo(self._encode, limit=400_000)
 
     def _encode(self, fresh: list[str]) -> list[list[int]]:
         cut = [self.merger.words(p) for p in fresh]
@@ -157,7 +157,7 @@ class Encoder:
     def _merged(self, word: bytes) -> list[int]:
         found = self.unseen.get(word)
         if found is None:
-            if len(self.unseen) > 200_000:
+            if len(self.unseen) > 60_000:
                 self.unseen.clear()
             found = self.unseen[word] = self.merger.merge(word)
         return found

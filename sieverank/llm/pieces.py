@@ -22,7 +22,7 @@ from . import kernel
 #: Characters outside 0x20 and 0x09-0x0D that count as white space somewhere.
 ODD_SPACE = "[\\x1c-\\x1f\\x{85}\\x{a0}\\x{1680}\\x{180e}\\x{2000}-\\x{200b}\\x{2028}\\x{2029}\\x{202f}\\x{205f}\\x{3000}\\x{feff}]"
 
-SLICE_BYTES = 16 << 20
+SLICE_BYTES = 8 << 20
 
 
 def irregular(column: pa.Array, added: Iterable[str]) -> np.ndarray:
@@ -77,7 +77,7 @@ def bare_pieces(data: np.ndarray, off: np.ndarray) -> tuple[pa.Array, np.ndarray
 class Memo:
     """Ids of pieces seen so far; forgets all when it holds too many."""
 
-    def __init__(self, encode: Callable[[list[str]], Iterable[list[int]]], limit: int = 1_000_000):
+    def __init__(self, encode: Callable[[list[str]], Iterable[list[int]]], limit: int = 800_000):
         self.encode, self.limit = encode, limit
         self.clear()
 
