@@ -5,8 +5,8 @@ scored by ``sum(log p_target(g) - log p_raw(g)) / n`` over their n hashed word
 unigrams and bigrams, where the raw multinomial counts every document of the
 corpus and the target multinomial the trusted ones, both with one added to
 each bucket.  Every second trusted document (by hashed id) is held out of the
-target counts, and the threshold is set below a low quantile of the held-out
-ones' scores, so the verdict on a document depends on data alone, not on chance,
+target counts, and the threshold is set below a low quantile of the scores of
+those held-out ones that pass the base rules, so the verdict on a document depends on data alone, not on chance,
 and documents that the target counts never saw are judged by others like them.
 
 Plan: an Arrow pass adds up bucket counts inside each task and emits one row
@@ -49,7 +49,7 @@ class Rules:
     #: Share of the held-out trusted documents to start from, and how far below
     #: the threshold lies, as a share of the distance to their median.
     quantile: float = 0.001
-    margin: float = 0.5
+    margin: float = 0.1
 
 
 def _buckets(words: kernel.Words, hashes: np.ndarray, buckets: int) -> tuple[np.ndarray, np.ndarray]:
@@ -134,13 +134,20 @@ def _among(ids: pa.Array, wanted: np.ndarray) -> np.ndarray:
     return np.isin(ids.fill_null(0).to_numpy(zero_copy_only=False), wanted) & ids.is_valid().to_numpy(zero_copy_only=False)
 
 
-def _trusted_scorer(trusted, weights):
+def _base_failed(found: dict[str, np.ndarray], rules: Rules) -> np.ndarray:
+    return (found["n_words"] < rules.min_words) | (100 * found["n_repeat_words"] > rules.max_repeat_percent * found["n_words"])
+
+
+def _trusted_scorer(rules: Rules, trusted, weights):
+    """Scores of the trusted documents that the base rules let through."""
+
     def run(batches):
         for batch in batches:
             picked = batch.filter(pa.array(_among(batch.column("doc_id"), trusted.value)))
             for part in kernel.slices([picked]):
-                words = kernel.Words(*kernel.utf8(part.column("text")))
-                yield pa.RecordBatch.from_arrays([pa.array(_scores(words, words.hashes(), weights.value))], names=["score"])
+                found, words, hashes = measures(*kernel.utf8(part.column("text")), rules.window)
+                score = _scores(words, hashes, weights.value)
+                yield pa.RecordBatch.from_arrays([pa.array(score[~_base_failed(found, rules)])], names=["score"])
 
     return run
 
@@ -153,7 +160,7 @@ def _judge(rules: Rules, weights, threshold: float, rows_too: bool):
         for part in kernel.slices(batches):
             found, words, hashes = measures(*kernel.utf8(part.column("text")), rules.window)
             score = _scores(words, hashes, weights.value)
-            failed = (found["n_words"] < rules.min_words) | (100 * found["n_repeat_words"] > rules.max_repeat_percent * found["n_words"])
+            failed = _base_failed(found, rules)
             kept = ~failed & (score >= threshold)
             if rows_too:
                 yield part.filter(pa.array(kept))
@@ -181,7 +188,7 @@ def _model(docs: DataFrame, labels: DataFrame, rules: Rules):
         counts[k, sums["bucket"].to_numpy(dtype=np.int64)] += sums[name].to_numpy(dtype=np.float64)
     logs = np.log(counts / counts.sum(axis=1, keepdims=True))
     weights = context.broadcast(logs[1] - logs[0])
-    scores = texts.mapInArrow(_trusted_scorer(held_out, weights), "score double")
+    scores = texts.mapInArrow(_trusted_scorer(rules, held_out, weights), "score double")
     low, middle = scores.agg(F.percentile("score", F.lit(rules.quantile)), F.percentile("score", F.lit(0.5))).first()
     return weights, float("-inf") if low is None else low - rules.margin * (middle - low)
 
