@@ -1,10 +1,14 @@
 """Linking of tool calls and results in conversations.
 
 Calls and results are separate tables, hash-joined by conversation and
-identifier.  Calls may name calls they depend on; levels are assigned by
-repeated joins (a call without open dependencies is on level 0, any other one
-above its dependencies), so that sorting a conversation by (level, turn,
-call id) is a topological order.  Arguments are JSON objects, checked against a
+identifier.  Calls may name calls they depend on; a call without dependencies
+is on level 0, any other one above its dependencies, so that sorting a
+conversation by (level, turn, call id) is a topological order.  Levels are
+assigned by repeated joins without a bound on their number: rounds place calls
+whose dependencies are placed, and between rounds calls with one open
+dependency are put behind the end of their chain by pointer doubling.  A chain
+of n calls takes about log2(n) joins; only calls that keep several open
+dependencies on each other cost rounds in proportion to their depth.  Arguments are JSON objects, checked against a
 table of parameter schemas, and each linked call is written as canonical JSON:
 keys in code point order, no spaces, strings escaped as JSON asks.
 
@@ -17,7 +21,7 @@ is left out of the links and counted by ``orphan_results``; of repeated calls
 or results with one identifier the one of the least turn (then text) counts;
 rows with a null conversation or identifier are left out; arguments that are
 null or no JSON object are invalid; a dependency on an unknown call is ignored;
-calls on a cycle keep a null level and come last.
+calls on a cycle, or behind one, keep a null level and come last.
 """
 
 from __future__ import annotations
@@ -25,7 +29,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .store import materialise
+from .store import fresh_path, materialise
 
 
 def quoted(text: Column) -> Column:
@@ -45,28 +49,80 @@ def _first(df: DataFrame, key: list[str]) -> DataFrame:
     return df.groupBy(*key).agg(F.min(F.struct(*rest)).alias("r")).select(*key, "r.*")
 
 
-def levels(calls: DataFrame, needs: DataFrame, limit: int = 1000) -> DataFrame:
-    """(conv_id, call_id, level) by peeling off calls whose dependencies are placed.
+_KEY = ["conv_id", "call_id"]
 
-    ``needs`` has (conv_id, call_id, needed).  Each round is two joins.
+
+def _chased(links: DataFrame) -> DataFrame:
+    """``links`` with each target followed to the end of its chain.
+
+    A row (conv_id, call_id, target, gain, floor) says that the call's level is
+    its target's plus ``gain``, and ``floor`` at least.  Every round doubles the
+    length of the paths followed; rows that have not ended after as many steps
+    as their conversation has rows are on a cycle, or behind one, and left out.
     """
-    key = ["conv_id", "call_id"]
-    known = needs.join(calls.select("conv_id", F.col("call_id").alias("needed")), ["conv_id", "needed"], "left_semi").distinct()
-    known = materialise(known.join(calls.select(*key), key, "left_semi"), "needs")
-    left, placed, level = known, None, 0
-    bare = materialise(calls.select(*key).join(known.select(*key).distinct(), key, "left_anti").withColumn("level", F.lit(0)), "levels")
-    placed = bare
-    while level < limit:
-        if left.isEmpty():
-            break
-        newest = placed.where(F.col("level") == level).select("conv_id", F.col("call_id").alias("needed"))
-        rest = materialise(left.join(newest, ["conv_id", "needed"], "left_anti"), "needs")
-        freed = left.select(*key).distinct().join(rest.select(*key).distinct(), key, "left_anti").withColumn("level", F.lit(level + 1))
-        freed = materialise(freed, "levels")
-        if freed.isEmpty():
+    size = links.groupBy("conv_id").count().agg(F.max("count")).first()[0] or 0
+    now = links.withColumn("done", F.lit(False))
+    ended = None
+    for _ in range(size.bit_length() + 1):
+        known = now if ended is None else ended.union(now)
+        ahead = known.select("conv_id", F.col("call_id").alias("target"), F.col("target").alias("further"), F.col("gain").alias("more"), F.col("floor").alias("least"), F.col("done").alias("last"))
+        moved = F.col("further").isNotNull()
+        step = now.join(ahead, ["conv_id", "target"], "left").select(
+            *_KEY, F.coalesce("further", "target").alias("target"), (F.col("gain") + F.coalesce("more", F.lit(0))).alias("gain"),
+            F.when(moved, F.greatest("floor", F.col("least") + F.col("gain"))).otherwise(F.col("floor")).alias("floor"), F.when(moved, F.col("last")).otherwise(F.lit(True)).alias("done"),
+        )
+        step = materialise(step, "chains")
+        ended = step.where("done") if ended is None else ended.union(step.where("done"))
+        now = step.where("not done")
+        if now.isEmpty():
             break
-        placed, left, level = placed.union(freed), rest, level + 1
-    return calls.select(*key).join(placed, key, "left")
+    return ended.drop("done")
+
+
+def levels(calls: DataFrame, needs: DataFrame) -> DataFrame:
+    """(conv_id, call_id, level) of each call: above all calls that it needs.
+
+    ``needs`` has (conv_id, call_id, needed).  A round settles the dependencies
+    on calls placed in the round before, places the calls that have none left,
+    and takes those with one left out, to be placed behind the end of their
+    chain when all rounds are over; dependencies on them pass on to that end.
+    When a round places nothing, each call left needs another one left, so
+    that all of them are on cycles or behind them.
+    """
+    spark = calls.sparkSession
+    known = needs.join(calls.select("conv_id", F.col("call_id").alias("needed")), ["conv_id", "needed"], "left_semi").distinct()
+    left = known.join(calls.select(*_KEY), _KEY, "left_semi").select(*_KEY, F.col("needed").alias("target"), F.lit(1).alias("gain"), F.lit(0).alias("floor"))
+    left = materialise(left, "needs")
+    placed, behind = fresh_path(spark, "levels"), fresh_path(spark, "behind")
+    newest = calls.select(*_KEY).join(left.select(*_KEY).distinct(), _KEY, "left_anti").withColumn("level", F.lit(0))
+    newest.write.parquet(placed)
+    newest, kinds, chains = spark.read.schema(newest.schema).parquet(placed), newest.schema, 0
+    while not newest.isEmpty() and not left.isEmpty():
+        met = left.join(newest.select("conv_id", F.col("call_id").alias("target"), "level"), ["conv_id", "target"], "left")
+        met = materialise(met.select(*_KEY, F.when(F.col("level").isNull(), F.col("target")).alias("target"), "gain", F.greatest("floor", F.col("level") + F.col("gain")).alias("floor")), "met")
+        state = met.groupBy(*_KEY).agg(F.count("target").alias("open"), F.max("floor").alias("floor"), F.max(F.when(F.col("target").isNotNull(), F.struct("target", "gain"))).alias("only"))
+        state = materialise(state, "state")
+        newest = materialise(state.where("open = 0").select(*_KEY, F.col("floor").alias("level")), "newest")
+        newest.write.mode("append").parquet(placed)
+        single = state.where("open = 1").select(*_KEY, F.col("only.target").alias("target"), F.col("only.gain").alias("gain"), "floor")
+        left = met.where("target is not null").drop("floor").join(state.where("open > 1").select(*_KEY, "floor"), _KEY)
+        if not single.isEmpty():
+            ends = _chased(single)
+            ends.write.mode("append").parquet(behind)
+            chains += 1
+            ends = ends.select("conv_id", F.col("call_id").alias("target"), F.col("target").alias("end"), F.col("gain").alias("more"), F.col("floor").alias("least"))
+            left = left.join(ends, ["conv_id", "target"], "left").select(
+                *_KEY, F.coalesce("end", "target").alias("target"), (F.col("gain") + F.coalesce("more", F.lit(0))).alias("gain"), F.greatest("floor", F.col("least") + F.col("gain")).alias("floor")
+            )
+            left = left.groupBy(*_KEY, "target").agg(F.max("gain").alias("gain"), F.max("floor").alias("floor"))
+        left = materialise(left, "needs")
+    found = spark.read.schema(kinds).parquet(placed)
+    if chains:
+        links = spark.read.parquet(behind)
+        links = links if chains == 1 else _chased(links)
+        end = found.select("conv_id", F.col("call_id").alias("target"), F.col("level").alias("below"))
+        found = found.union(links.join(end, ["conv_id", "target"]).select(*_KEY, F.greatest("floor", F.col("below") + F.col("gain")).alias("level")))
+    return calls.select(*_KEY).join(found, _KEY, "left")
 
 
 def schema_faults(arguments: Column, schema: list[dict]) -> Column:
