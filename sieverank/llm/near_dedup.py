@@ -138,9 +138,9 @@ def _judge(percent: int):
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 75, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) of each document of ``docs``."""
     ship(docs.sparkSession)
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null")
+    texts = _one_text_each(docs)
     signed = materialise(texts.mapInArrow(_signer(words, bands, rows), "doc_id long, n_shingles long, high long, low long, keys array<long>, parity array<long>"), "sketches")
-    plain = signed.groupBy("doc_id").agg(F.min(F.struct("high", "low", "n_shingles")).alias("s")).select("doc_id", "s.*")
+    plain = signed.select("doc_id", "high", "low", "n_shingles")
 
     groups = materialise(plain.where("n_shingles > 0").groupBy("high", "low").agg(F.min("doc_id").alias("rep")), "copies")
     reps = signed.where("n_shingles > 0").join(groups.select(F.col("rep").alias("doc_id"), "high", "low"), ["doc_id", "high", "low"], "left_semi")
@@ -186,10 +186,23 @@ def without_copies(docs: DataFrame, words: int = 5, percent: int = 75) -> DataFr
     return docs.join(gone, F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")
 
 
+def _one_text_each(docs: DataFrame) -> DataFrame:
+    """(doc_id, text) with one row per doc_id, the least text of its rows.
+
+    Only the texts of repeated doc_ids are brought together.
+    """
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null")
+    again = materialise(texts.groupBy("doc_id").count().where("count > 1").select("doc_id"), "repeated-ids")
+    if again.isEmpty():
+        return texts
+    least = materialise(texts.join(again, "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text")), "repeated-texts")
+    return texts.join(again, "doc_id", "left_anti").union(least)
+
+
 def _verify(texts: DataFrame, pairs: DataFrame, words: int, percent: int) -> DataFrame:
     """(a, b, linked) of each pair, decided on the two full shingle sets."""
     wanted = materialise(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct(), "wanted")
-    chosen = texts.join(wanted, "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text"))
+    chosen = texts.join(wanted, "doc_id", "left_semi")
     sets = materialise(chosen.mapInArrow(_setter(words), "doc_id long, members binary"), "sets")
     side = lambda x: sets.select(F.col("doc_id").alias(x), F.col("members").alias(f"{x}_set"))
     joined = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "a_set", "b_set")
@@ -210,8 +223,8 @@ def _across(shared: DataFrame, roots: DataFrame, signed: DataFrame, judged: Data
     split = materialise(split.select("bucket", F.col("top.root").alias("top")), "split-buckets")
     open_ = materialise(member.join(split, "bucket"), "open-members")
     parity = [F.col("parity")[k].alias(f"p{k}") for k in range(PARITY_WORDS)]
-    marks = signed.join(open_.select("doc_id").distinct(), "doc_id", "left_semi").groupBy("doc_id").agg(F.min(F.struct("n_shingles", "parity")).alias("s"))
-    marks = materialise(marks.select("doc_id", "s.*").select("doc_id", "n_shingles", *parity), "marks")
+    marks = signed.join(open_.select("doc_id").distinct(), "doc_id", "left_semi")
+    marks = materialise(marks.select("doc_id", "n_shingles", *parity), "marks")
     open_ = materialise(open_.join(marks, "doc_id"), "open-members")
     few = open_.where("root <> top").drop("top")
     few = few.select("bucket", *(F.col(c).alias(f"x_{c}") for c in few.columns if c != "bucket"))
