@@ -30,14 +30,17 @@ def _large_star(edges: DataFrame) -> DataFrame:
     return both.where("v > u").join(kept, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
 
 
-def components(edges: DataFrame, left: str, right: str, limit: int = 40) -> DataFrame:
-    """(vertex, root) of each vertex of ``edges``: root is the least id reachable."""
+def components(edges: DataFrame, left: str, right: str) -> DataFrame:
+    """(vertex, root) of each vertex of ``edges``: root is the least id reachable.
+
+    Rounds go on until the edges stay as they are.
+    """
     now = materialise(
         edges.select(F.col(left).cast("long").alias("u"), F.col(right).cast("long").alias("v")).where("u <> v").distinct(),
         "cc-edges",
     )
     mark = None
-    for _ in range(limit):
+    while True:
         now = materialise(_small_star(_large_star(now)), "cc-edges")
         seen = now.agg(F.count("*"), F.expr("bit_xor(xxhash64(u, v))"), F.sum(F.col("v").cast("decimal(38,0)"))).first()
         if seen == mark:
