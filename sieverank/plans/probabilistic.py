@@ -4,14 +4,16 @@ After each round, and for each relation, ``n`` is the number of partner sets
 whose values, with the largest value still unseen there, exceed the k-th score;
 each exists as a satisfying row with probability ``p``, so some do with
 probability ``1 - (1 - p) ** n``.  The loop stops when that is at most ``eps``
-for every relation, and never before k rows are found.
+for every relation, and never before k rows are found.  A chance measured on a
+sample is taken at the upper end of its confidence interval, so that a sample
+without hits does not pass for a chance of nil.
 """
 
 from __future__ import annotations
 
 from ..bounds import NEVER
 from ..model import RankJoinQuery, RankJoinResult
-from ..selectivity import exceed_prob, join_selectivity, partner_sets, sampled_selectivity, value_histogram
+from ..selectivity import careful_selectivity, exceed_prob, join_selectivity, partner_sets, value_histogram
 from .rounds import Search
 
 
@@ -19,7 +21,7 @@ def probabilistic(q: RankJoinQuery, eps: float = 0.05, prune: str = "dominance",
     """``selectivity``: of join and constraint together; estimated when left out."""
     search = Search(q, prune, first, growth)
     if selectivity is None:
-        selectivity = join_selectivity([q.narrow(i) for i in range(q.n)]) * sampled_selectivity(q)
+        selectivity = join_selectivity([q.narrow(i) for i in range(q.n)]) * careful_selectivity(q)
     chance = max(selectivity, 1e-12)
     bins = [value_histogram(q.narrow(i)) for i in range(q.n)]
     risks: list[float] = []

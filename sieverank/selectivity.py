@@ -107,21 +107,41 @@ def empirical(term: Term, bins: list[Histogram]) -> float:
     return out if term.compare in ("<", "<=") else 1 - out
 
 
-def sampled_selectivity(q: RankJoinQuery, rows: int = 20_000, seed: int = 11) -> float:
-    """Share of joined rows that satisfy the constraint, on samples of each relation.
-
-    Bernoulli samples sized so that the sampled join has about ``rows`` rows.
-    """
+def _sampled(q: RankJoinQuery, rows: int, seed: int) -> tuple[int, int, bool]:
+    """Satisfying and all rows of a join of samples, and whether the samples are the whole relations."""
     sides = [q.narrow(i) for i in range(q.n)]
     sizes = [s.count() for s in sides]
     if not all(sizes):
-        return 0.0
+        return 0, 0, True
     joined = (join_selectivity(sides) if q.on == "key" else 1.0) * math.prod(sizes)
     share = min(1.0, (rows / joined) ** (1 / q.n)) if joined else 1.0
     parts = [s if share >= 1 else s.sample(share, seed=seed + i) for i, s in enumerate(sides)]
     both = join_all(q, parts)
     total = both.count()
-    return feasible(q, both).count() / total if total else 0.0
+    return feasible(q, both).count() if total else 0, total, share >= 1
+
+
+def sampled_selectivity(q: RankJoinQuery, rows: int = 20_000, seed: int = 11) -> float:
+    """Share of joined rows that satisfy the constraint, on samples of each relation.
+
+    Bernoulli samples sized so that the sampled join has about ``rows`` rows.
+    """
+    hits, total, _ = _sampled(q, rows, seed)
+    return hits / total if total else 0.0
+
+
+def upper_share(hits: int, total: int) -> float:
+    """A share that ``hits`` of ``total`` sampled rows exceed in one case of twenty only; about 3 / total without hits."""
+    n = hits + 1
+    return min(1.0, n * (1 - 1 / (9 * n) + 1.645 / (3 * math.sqrt(n))) ** 3 / total) if total else 1.0
+
+
+def careful_selectivity(q: RankJoinQuery, rows: int = 20_000, seed: int = 11) -> float:
+    """As ``sampled_selectivity``, but where a sample was taken the upper end of what it allows."""
+    hits, total, whole = _sampled(q, rows, seed)
+    if whole:
+        return hits / total if total else 0.0
+    return upper_share(hits, total)
 
 
 def combined(shares: list[float], join: float = 1.0) -> float:
