@@ -128,7 +128,7 @@ def one_term(spark: SparkSession, sf_dir: str, name: str, k: int = 10) -> RankJo
 
 #: The experiments' workloads: relations, constraint text, by name.
 def workload(spark: SparkSession, sf_dir: str, name: str, k: int = 10) -> RankJoinQuery:
-    """w02 to w10 of the plan; uniform data stand for the generator's, clicks for exponential."""
+    """w01 to w06, w08 and w10 (three relations) of the plan; uniform data stand for the generator's, clicks for exponential."""
     two = lambda: [uniform(spark, sf_dir, s) for s in (1, 2)]
     made = {
         "w01": lambda: (travel(spark), "SUM(a) <= 200"),
