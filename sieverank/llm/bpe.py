@@ -6,7 +6,9 @@ printable characters, an end-of-word mark on each word's last symbol, and
 merges by rank.  Words are encoded in two ways that give equal ids: frequent
 ones are read from a minimal acyclic transducer compiled once and memory-mapped
 by each worker; all others are merged exactly, lowest rank first, leftmost
-among equals.
+among equals, many words at a time.  A slice of texts is cut at white space,
+each distinct piece of it is encoded once, and nothing is remembered beyond
+the slice, so that a worker's memory does not grow with what it has seen.
 
 Which words are frequent is counted over all documents: every task counts its
 white-space pieces slice by slice, a sum merges the counts, and a histogram
@@ -24,6 +26,7 @@ itself; repeated rows are encoded each; a null doc_id is kept.
 
 from __future__ import annotations
 
+import functools
 import hashlib
 import heapq
 import itertools
@@ -43,9 +46,28 @@ from pyspark.sql import functions as F
 from ..cluster import ship
 from . import kernel, pieces
 from .library import description
+from .merges import PairTable, merge_all
 from .transducer import Lexicon, compile_words
 
-_ODD = regex.compile("[\\x1c-\\x1f\\x85\\xa0\\u1680\\u180e\\u2000-\\u200b\\u2028\\u2029\\u202f\\u205f\\u3000\\ufeff]")
+#: The pattern that cuts words, and the clipped forms that it takes after an apostrophe.
+_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+_CLIPPED = ("s", "t", "re", "ve", "m", "ll", "d")
+_SPACE, _LETTER, _DIGIT, _OTHER = range(4)
+
+#: Symbols of the longest word that is merged together with others.
+_LONG = 64
+
+
+@functools.cache
+def _kinds() -> np.ndarray:
+    """What the pattern takes each code point for."""
+    out = np.full(0x110000, _OTHER, dtype=np.uint8)
+    every = "".join(map(chr, itertools.chain(range(0xD800), range(0xE000, 0x110000))))
+    for kind, found in ((_LETTER, r"\p{L}+"), (_DIGIT, r"\p{N}+"), (_SPACE, r"\s+")):
+        for run in regex.finditer(found, every):
+            a, b = ord(every[run.start()]), ord(every[run.end() - 1])
+            out[a : b + 1] = kind
+    return out
 
 
 def _spelling() -> list[str]:
@@ -68,42 +90,66 @@ class Merger:
         for k, (a, b) in enumerate(rank):
             self.pairs.setdefault((self.vocab[a], self.vocab[b]), (k, self.vocab[a + b]))
         steps = parsed["pre_tokenizer"]["pretokenizers"]
-        self.pattern = regex.compile(next(s["pattern"]["Regex"] for s in steps if s["type"] == "Split"))
+        if next(s["pattern"]["Regex"] for s in steps if s["type"] == "Split") != _PATTERN:
+            raise ValueError("this tokenizer cuts words by another pattern")
         spelled = _spelling()
-        self.inner = [self.vocab[c] for c in spelled]
-        self.outer = [self.vocab[c + self.mark] for c in spelled]
+        self.inner = np.array([self.vocab[c] for c in spelled], dtype=np.int64)
+        self.outer = np.array([self.vocab[c + self.mark] for c in spelled], dtype=np.int64)
+        found = np.array([(a, b, r, x) for (a, b), (r, x) in self.pairs.items()], dtype=np.int64).reshape(-1, 4)
+        self.table = PairTable(found[:, 0], found[:, 1], found[:, 2].astype(np.int32))
+        self.joined = np.zeros(int(found[:, 2].max(initial=0)) + 1, dtype=np.int64)
+        self.joined[found[:, 2]] = found[:, 3]
         names = {**{v: k for k, v in self.vocab.items()}, **{v: k for k, v in self.added.items()}}
-        self.names = [names.get(k, "") for k in range(max(names) + 1)]
+        self.names = pa.array([names.get(k, "") for k in range(max(names) + 1)])
         self._library = None
 
-    def words(self, piece: str) -> list[bytes] | None:
-        """Words of a piece without ASCII white space; None: the library must do it."""
-        if piece.isascii():
-            if "<|" in piece and any(a in piece for a in self.added) or _ODD.search(piece):
-                return None
-            low = piece.lower()
-        else:
-            if _ODD.search(piece) or any(a in piece for a in self.added):
-                return None
-            low = "".join(map(str.lower, unicodedata.normalize("NFC", piece)))
-        return [w.encode() for w in self.pattern.findall(low)]
-
-    def merge(self, word: bytes) -> list[int]:
-        parts = [*map(self.inner.__getitem__, word[:-1]), self.outer[word[-1]]]
-        return self._merge_short(parts) if len(parts) <= 48 else self._merge_long(parts)
-
-    def _merge_short(self, parts: list[int]) -> list[int]:
-        pairs = self.pairs
-        while len(parts) > 1:
-            best = min([(pairs[p][0], k) for k, p in enumerate(zip(parts, parts[1:])) if p in pairs], default=None)
-            if best is None:
-                break
-            k = best[1]
-            parts[k : k + 2] = [pairs[parts[k], parts[k + 1]][1]]
-        return parts
+    def words(self, cut: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Folded bytes of the pieces, starts and ends of their words in them, and each word's piece."""
+        text = pc.binary_join(pa.ListArray.from_arrays([0, len(cut)], cut), "\n")[0].as_py()
+        if not text.isascii():
+            text = unicodedata.normalize("NFC", text)
+        # a capital sigma is the one letter whose small form depends on its neighbours
+        text = "".join(map(str.lower, text)) if "\u03a3" in text else text.lower()
+        points = np.frombuffer(text.encode("utf-32-le"), np.uint32)
+        data = np.frombuffer(text.encode(), np.uint8)
+        kinds = _kinds()[points]
+        first = kinds != _SPACE
+        first[1:] &= (kinds[1:] != kinds[:-1]) | (kinds[1:] == _DIGIT)
+        for k in np.flatnonzero((points == 0x27) & first).tolist():
+            size = next((len(x) for x in _CLIPPED if text.startswith(x, k + 1)), 0)
+            if size:
+                first[k + 1 : k + 1 + size] = False
+                if k + 1 + size < len(first) and kinds[k + 1 + size] == _LETTER:
+                    first[k + 1 + size] = True
+        start = np.flatnonzero(first)
+        if not len(start):
+            return data, start, start, start
+        inside = kinds != _SPACE
+        # a word ends where the next one starts or white space does
+        ends = np.flatnonzero(np.append(inside & ~np.append(inside[1:] & ~first[1:], False), False))
+        piece = np.cumsum(points == 0x0A)[start]
+        width = 1 + (points > 0x7F).astype(np.int64) + (points > 0x7FF) + (points > 0xFFFF)
+        upto = np.concatenate(([0], np.cumsum(width)))
+        return data, upto[start], upto[ends + 1], piece
+
+    def merge(self, data: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of the words at these bytes, end to end, and the number of each."""
+        flat, size = kernel.spans(data, start, end)
+        symbols = self.inner[flat]
+        last = np.cumsum(size) - 1
+        symbols[last] = self.outer[flat[last]]
+        long = size > _LONG
+        if not long.any():
+            return merge_all(symbols, size, self.table, self.joined)
+        ends = np.concatenate(([0], last + 1))
+        some, rest = np.flatnonzero(~long), np.flatnonzero(long)
+        ids, counts = merge_all(*kernel.ragged(ends, symbols, some), self.table, self.joined)
+        alone = [self._merge_long(symbols[ends[k] : ends[k + 1]].tolist()) for k in rest]
+        own = np.array([i for x in alone for i in x], dtype=np.int64)
+        return pieces.laid_out([(some, ids, counts), (rest, own, np.array(list(map(len, alone)), dtype=np.int64))], len(size))
 
     def _merge_long(self, parts: list[int]) -> list[int]:
-        """The same result by a heap over a linked list."""
+        """The same for one long word, by a heap over a linked list."""
         n, pairs = len(parts), self.pairs
         left, right = list(range(-1, n - 1)), list(range(1, n + 1))
         queue = [(pairs[p][0], k, p) for k, p in enumerate(zip(parts, parts[1:])) if p in pairs]
@@ -132,12 +178,14 @@ class Merger:
             self._library.no_padding()
         return self._library.encode(text, add_special_tokens=False).ids
 
-    def decode(self, ids: np.ndarray) -> str:
-        return " ".join(map(self.names.__getitem__, ids.tolist()))
+    def decode(self, ids: np.ndarray, sizes: np.ndarray) -> pa.Array:
+        """Texts of runs of ids: their tokens with single spaces between."""
+        ends = pa.array(np.concatenate(([0], np.cumsum(sizes))), pa.int32())
+        return pc.binary_join(pa.ListArray.from_arrays(ends, self.names.take(pa.array(ids.astype(np.int64)))), " ")
 
 
 class Encoder:
-    """A merger with a memory-mapped lexicon in front, and a memo of pieces."""
+    """A merger with a memory-mapped lexicon in front."""
 
     def __init__(self, text: str, lexicon: bytes):
         self.merger = Merger(text)
@@ -145,29 +193,38 @@ class Encoder:
             f.write(lexicon)
             f.flush()
             self.lexicon = Lexicon(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ))
-        self.unseen: dict[bytes, list[int]] = {}
-        self.memo = pieces.Memo(self._encode, limit=400_000)
-
-    def _encode(self, fresh: list[str]) -> list[list[int]]:
-        cut = [self.merger.words(p) for p in fresh]
-        flat = [w for words in cut if words for w in words]
-        ids = iter([self.lexicon.ids(k) if k >= 0 else self._merged(w) for k, w in zip(self.lexicon.find(flat).tolist(), flat)])
-        return [self.merger.by_library(p) if words is None else [i for _ in words for i in next(ids)] for p, words in zip(fresh, cut)]
-
-    def _merged(self, word: bytes) -> list[int]:
-        found = self.unseen.get(word)
-        if found is None:
-            if len(self.unseen) > 60_000:
-                self.unseen.clear()
-            found = self.unseen[word] = self.merger.merge(word)
-        return found
-
-    def encode(self, column) -> list[np.ndarray]:
-        data, off = kernel.utf8(column)
-        cut, row = pieces.bare_pieces(data, off)
-        ids, sizes = self.memo.runs(cut)
-        ends = np.concatenate(([0], np.cumsum(np.bincount(row, weights=sizes, minlength=len(column)).astype(np.int64))))
-        return [ids[a:b] for a, b in zip(ends, ends[1:])]
+
+    def distinct(self, cut: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of pieces end to end, and the number of ids of each."""
+        known = self.merger
+        odd = pieces.irregular(cut, known.added)
+        data, start, end, piece = known.words(pc.if_else(pa.array(odd), "", cut) if odd.any() else cut)
+        number = self.lexicon.find(data, start, end)
+        hit, miss = np.flatnonzero(number >= 0), np.flatnonzero(number < 0)
+        parts = [(hit, *self.lexicon.ids(number[hit]))]
+        if len(miss):
+            parts.append((miss, *known.merge(data, start[miss], end[miss])))
+        ids, counts = pieces.laid_out(parts, len(number))
+        sizes = np.bincount(piece, weights=counts, minlength=len(cut)).astype(np.int64) if len(piece) else np.zeros(len(cut), dtype=np.int64)
+        if not odd.any():
+            return ids, sizes
+        plain, rest = np.flatnonzero(~odd), np.flatnonzero(odd)
+        alone = [known.by_library(cut[int(k)].as_py()) for k in rest]
+        own = np.array([i for x in alone for i in x], dtype=np.int64)
+        return pieces.laid_out([(plain, ids, sizes[plain]), (rest, own, np.array(list(map(len, alone)), dtype=np.int64))], len(cut))
+
+    def encode(self, column) -> tuple[np.ndarray, np.ndarray, pa.Array]:
+        """Ids of all rows end to end, where each row's start, and the rows decoded again."""
+        cut, row = pieces.bare_pieces(*kernel.utf8(column))
+        coded = cut.dictionary_encode()
+        picks = coded.indices.to_numpy(zero_copy_only=False).astype(np.int64)
+        ids, sizes = self.distinct(coded.dictionary)
+        spoken = self.merger.decode(ids, sizes)
+        flat, counts = kernel.ragged(np.concatenate(([0], np.cumsum(sizes))), ids, picks)
+        heard = counts > 0  # a piece of other white space alone has no ids, and no place between two spaces
+        ends = np.concatenate(([0], np.cumsum(np.bincount(row[heard], minlength=len(column)))))
+        decoded = pc.binary_join(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), spoken.take(pa.array(picks[heard]))), " ")
+        return flat, pieces.row_ends(row, counts, len(column)), decoded
 
 
 _built: dict[tuple, Encoder] = {}
@@ -203,23 +260,32 @@ def frequent_words(texts: DataFrame, merger: Merger, lexicon_words: int) -> dict
         chosen = [] if least is None else [r.piece for r in binned.where(F.col("bin") >= least).select("piece").collect()]
     finally:
         binned.unpersist()
-    words = {w for p in chosen for w in merger.words(p) or ()}
-    return {w: merger.merge(w) for w in words}
+    held = pa.array(chosen, pa.string())
+    data, start, end, _ = merger.words(held.filter(pa.array(~pieces.irregular(held, merger.added))))
+    ids, sizes = merger.merge(data, start, end) if len(start) else (np.empty(0, np.int64), np.empty(0, np.int64))
+    raw, runs = data.tobytes(), np.split(ids, np.cumsum(sizes)[:-1])
+    return {raw[a:b]: run for a, b, run in zip(start.tolist(), end.tolist(), runs)}
+
+
+def _sha256(texts: pa.Array) -> list[str]:
+    data, off = kernel.utf8(texts)
+    held = memoryview(np.ascontiguousarray(data))
+    return [hashlib.sha256(held[a:b]).hexdigest() for a, b in zip(off[:-1].tolist(), off[1:].tolist())]
 
 
 def _coder(tokenizer, lexicon, with_ids: bool):
     def run(batches):
         known = encoder(tokenizer, lexicon)
         for part in kernel.slices(batches, limit=pieces.SLICE_BYTES):
-            rows = known.encode(part.column("text"))
+            ids, ends, decoded = known.encode(part.column("text"))
+            stored = memoryview(ids.astype("<u4").view(np.uint8))
             columns = {
-                "doc_id": part.column("doc_id"), "n_tokens": pa.array([len(x) for x in rows], pa.int64()),
-                "ids_sha256": pa.array([hashlib.sha256(x.astype("<u4").tobytes()).hexdigest() for x in rows], pa.string()),
-                "decoded_sha256": pa.array([hashlib.sha256(known.merger.decode(x).encode()).hexdigest() for x in rows], pa.string()),
+                "doc_id": part.column("doc_id"), "n_tokens": pa.array(np.diff(ends), pa.int64()),
+                "ids_sha256": pa.array([hashlib.sha256(stored[4 * a : 4 * b]).hexdigest() for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())], pa.string()),
+                "decoded_sha256": pa.array(_sha256(decoded), pa.string()),
             }
             if with_ids:
-                flat = np.concatenate(rows) if rows else np.empty(0, np.uint32)
-                columns["ids"] = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, rows)]), pa.int32()), pa.array(flat.astype(np.int32)))
+                columns["ids"] = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(ids.astype(np.int32)))
             yield pa.RecordBatch.from_arrays(list(columns.values()), names=list(columns))
 
     return run

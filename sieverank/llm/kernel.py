@@ -137,6 +137,15 @@ class Words:
         return mix(acc), rows
 
 
+def run_hashes(data: np.ndarray, off: np.ndarray) -> np.ndarray:
+    """64-bit hash of the bytes between each two neighbouring offsets."""
+    up, down = _powers.upto(len(data))
+    sums = np.zeros(len(data) + 1, dtype=np.uint64)
+    np.cumsum(_BYTE_VALUE[data] * up[:-1], out=sums[1:])
+    start, end = off[:-1], off[1:]
+    return mix((sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64))
+
+
 def distinct(values: np.ndarray) -> np.ndarray:
     """Sorted distinct values."""
     values = np.sort(values)
@@ -174,3 +183,10 @@ def ragged(offsets: np.ndarray, values: np.ndarray, picks: np.ndarray) -> tuple[
     ends = np.cumsum(sizes)
     index = np.arange(total, dtype=np.int64) + np.repeat(offsets[picks] - (ends - sizes), sizes)
     return values[index], sizes
+
+
+def spans(values: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Concatenate the runs ``values[a:b]``; also run lengths."""
+    sizes = end - start
+    upto = np.cumsum(sizes)
+    return values[np.arange(int(sizes.sum()), dtype=np.int64) + np.repeat(start - (upto - sizes), sizes)], sizes

@@ -121,3 +121,17 @@ def encode_rows(column: pa.Array, cut, memo: Memo, added: Iterable[str], whole:
     for k in np.flatnonzero(odd):
         out[k] = np.array(whole(column[int(k)].as_py()), dtype=np.uint32)
     return out
+
+
+def laid_out(parts: list[tuple[np.ndarray, np.ndarray, np.ndarray]], n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Runs given in several parts (their numbers, values and sizes) in the order of their numbers."""
+    which, flat, counts = (np.concatenate([p[k] for p in parts]) for k in range(3))
+    place = np.empty(n, dtype=np.int64)
+    place[which] = np.arange(len(which))
+    return kernel.ragged(np.concatenate(([0], np.cumsum(counts))), flat, place)
+
+
+def row_ends(row: np.ndarray, sizes: np.ndarray, rows: int) -> np.ndarray:
+    """Where each row's ids start, and the end of the last one's."""
+    counts = np.bincount(row, weights=sizes, minlength=rows) if len(row) else np.zeros(rows)
+    return np.concatenate(([0], np.cumsum(counts.astype(np.int64))))

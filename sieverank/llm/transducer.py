@@ -12,10 +12,12 @@ Lookups run over many words at once, one byte position at a time.
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Sequence
+from collections.abc import Sequence
 
 import numpy as np
 
+from . import kernel
+
 _PARTS = ["edge_key", "edge_to", "edge_skip", "final", "run_end", "run_ids"]
 _TYPES = ["<u8", "<u4", "<u4", "<u1", "<u4", "<u4"]
 
@@ -93,16 +95,13 @@ class Lexicon:
             at += part.nbytes
             setattr(self, name, part)
 
-    def find(self, words: Iterable[bytes]) -> np.ndarray:
-        """Number of each word, -1 where it is not in the lexicon."""
-        words = list(words)
-        size = np.fromiter(map(len, words), np.int64, len(words))
-        data = np.frombuffer(b"".join(words), np.uint8)
-        start = np.cumsum(size) - size
-        number = np.zeros(len(words), dtype=np.int64)
-        state = np.full(len(words), self.root, dtype=np.uint64)
-        alive = np.arange(len(words)) if len(self.edge_key) else np.empty(0, np.int64)
-        out = np.full(len(words), -1, dtype=np.int64)
+    def find(self, data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """Number of the word at each span of ``data``, -1 where it is not in the lexicon."""
+        size = end - start
+        number = np.zeros(len(size), dtype=np.int64)
+        state = np.full(len(size), self.root, dtype=np.uint64)
+        alive = np.arange(len(size)) if len(self.edge_key) else np.empty(0, np.int64)
+        out = np.full(len(size), -1, dtype=np.int64)
         if not len(self.final):
             return out
         at = 0
@@ -122,5 +121,6 @@ class Lexicon:
             at += 1
         return out
 
-    def ids(self, number: int) -> list[int]:
-        return self.run_ids[self.run_end[number] : self.run_end[number + 1]].tolist()
+    def ids(self, numbers: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of the words of these numbers, end to end, and the number of each."""
+        return kernel.ragged(self.run_end.astype(np.int64), self.run_ids.astype(np.int64), numbers)

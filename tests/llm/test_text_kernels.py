@@ -10,7 +10,7 @@ import pyarrow as pa
 import pytest
 from tokenizers import Tokenizer
 
-from sieverank.llm import bpe, decontaminate, kernel, library, near_dedup, quality, token_spans, transducer, warc
+from sieverank.llm import bpe, decontaminate, kernel, library, near_dedup, pieces, quality, token_spans, transducer, warc
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 TEXTS = ["", None, " ", "a", "one two", "one two three four five", "Él rápido  zorro\n\nsalta\tsobre", "x " * 50, "a b c d e f g h a b c d e f g h", "l1 w\nl1 w\n\n \nl2", "漢字 テスト\x0b\x0c\r\nend#*$"]
@@ -68,24 +68,49 @@ def test_byte_level_ids_equal_the_library():
         assert got.tolist() == lib.whole(t or "")
 
 
+def _merged(merger, words):
+    data, start, end, _ = merger.words(pa.array(words))
+    ids, sizes = merger.merge(data, start, end)
+    return {w.encode(): run for w, run in zip(words, np.split(ids, np.cumsum(sizes)[:-1]))}
+
+
 def test_transducer_bpe_equals_the_library():
     text = library.description(_tokenizer_assets.path("word_bpe_49k.json"))
     ref, merger = Tokenizer.from_str(text), bpe.Merger(text)
-    lexicon = transducer.compile_words({w: merger.merge(w) for w in (b"one", b"two", b"zorro", b"a", b"ab", b"sobre")})
-    coder, cases = bpe.Encoder(text, lexicon), _cases()
-    for got, t in zip(coder.encode(pa.array(cases, pa.string())), cases):
-        ids = ref.encode(t or "", add_special_tokens=False).ids
-        assert got.tolist() == ids
-        assert merger.decode(got) == ref.decode(ids, skip_special_tokens=False)
+    lexicon = transducer.compile_words(_merged(merger, ["one", "two", "zorro", "a", "ab", "sobre"]))
+    coder, cases = bpe.Encoder(text, lexicon), [*_cases(), "x'sam's'd''re're't", "ab'" * 50, "\U0001d400ſ\u212a"]
+    ids, ends, decoded = coder.encode(pa.array(cases, pa.string()))
+    for k, t in enumerate(cases):
+        want = ref.encode(t or "", add_special_tokens=False).ids
+        assert ids[ends[k] : ends[k + 1]].tolist() == want
+        assert decoded[k].as_py() == ref.decode(want, skip_special_tokens=False)
+    ids, ends, decoded = coder.encode(pa.array([None, ""], pa.string()))
+    assert not len(ids) and ends.tolist() == [0, 0, 0] and decoded.to_pylist() == ["", ""]
+
+
+def test_long_words_merge_as_short_ones_do(monkeypatch):
+    merger = bpe.Merger(library.description(_tokenizer_assets.path("word_bpe_49k.json")))
+    rnd = random.Random(3)
+    words = ["".join(rnd.choice("aabnst") for _ in range(rnd.randint(1, 60))) for _ in range(300)]
+    data, start, end, _ = merger.words(pa.array(words))
+    at_once = merger.merge(data, start, end)
+    monkeypatch.setattr(bpe, "_LONG", 0)
+    assert all(np.array_equal(a, b) for a, b in zip(at_once, merger.merge(data, start, end)))
 
 
 def test_transducer_shares_suffixes_and_finds_words():
     words = {f"{a}{b}ing".encode(): [len(a), i] for i, (a, b) in enumerate((x, y) for x in "abc" for y in "xyz")}
     lex = transducer.Lexicon(transducer.compile_words(words))
     assert len(lex.final) < 10
-    numbers = lex.find([*words, b"axin", b"axing!", b""])
-    assert [lex.ids(k) for k in numbers[:-3]] == list(words.values()) and set(numbers[-3:]) == {-1}
-    assert transducer.Lexicon(transducer.compile_words({})).find([b"a"]).tolist() == [-1]
+
+    def find(lexicon, wanted):
+        data, off = kernel.utf8(pa.array(wanted, pa.binary()).cast(pa.string()))
+        return lexicon.find(data, off[:-1], off[1:])
+
+    numbers = find(lex, [*words, b"axin", b"axing!", b""])
+    ids, sizes = lex.ids(numbers[:-3])
+    assert ids.reshape(-1, 2).tolist() == list(words.values()) and set(sizes) == {2} and set(numbers[-3:]) == {-1}
+    assert find(transducer.Lexicon(transducer.compile_words({})), [b"a"]).tolist() == [-1]
 
 
 @pytest.mark.parametrize("rule", ["first", "last", "majority"])
