@@ -35,16 +35,6 @@ from .library import description, library
 _SECTIONS = "doc_id long, field string, section long, start long, end long, n_tokens long, n_crossing long, doc_tokens long"
 
 
-def _byte_lengths(tokenizer) -> np.ndarray:
-    """Bytes that each id stands for; an added token stands for its own text."""
-    added = {k: len(v.content.encode()) for k, v in tokenizer.get_added_tokens_decoder().items()}
-    vocab = tokenizer.get_vocab(with_added_tokens=True)
-    out = np.zeros(max(vocab.values()) + 1, dtype=np.int64)
-    for token, k in vocab.items():
-        out[k] = added.get(k, len(token))
-    return out
-
-
 def allocate(lengths: np.ndarray, borders: np.ndarray, rule: str) -> tuple[np.ndarray, np.ndarray]:
     """Per section, tokens allocated and, of these, tokens that cross a border.
 
@@ -70,7 +60,7 @@ def _counter(tokenizer, fields: list[str], separator: str, rule: str):
 
     def run(batches):
         known = library(tokenizer)
-        sizes = _byte_lengths(known.tokenizer)
+        sizes = known.lengths
         for part in kernel.slices(batches, fields[-1], pieces.SLICE_BYTES // 2):
             columns = [pc.fill_null(part.column(f), "") for f in fields]
             whole = columns[0] if len(columns) == 1 else pc.binary_join_element_wise(*columns, separator)

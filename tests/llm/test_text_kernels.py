@@ -98,6 +98,22 @@ def test_long_words_merge_as_short_ones_do(monkeypatch):
     assert all(np.array_equal(a, b) for a, b in zip(at_once, merger.merge(data, start, end)))
 
 
+def test_memo_forgets_and_still_answers():
+    asked = []
+
+    def encode(words):
+        asked.extend(words)
+        return np.array([ord(c) for w in words for c in w], dtype=np.uint32), np.array([len(w) for w in words])
+
+    memo, rnd = pieces.Memo(encode, most=8, longest=4), random.Random(2)
+    for _ in range(50):
+        words = [rnd.choice(["a", "bc", "def", "ghij", "toolong", "kl", "mn", "op", "qr", "st", "uv", "wx", "yz", "é"]) for _ in range(rnd.randint(0, 30))]
+        ids, sizes = memo.runs(pa.array(words, pa.string()))
+        assert "".join(map(chr, ids)) == "".join(words) and sizes.tolist() == [len(w) for w in words]
+        assert len(memo.young) <= 8
+    assert asked.count("toolong") > asked.count("a") > 1
+
+
 def test_transducer_shares_suffixes_and_finds_words():
     words = {f"{a}{b}ing".encode(): [len(a), i] for i, (a, b) in enumerate((x, y) for x in "abc" for y in "xyz")}
     lex = transducer.Lexicon(transducer.compile_words(words))
