@@ -8,6 +8,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .constraints import Term
 from .score import Score
 
 NEVER = float("-inf")
@@ -38,13 +39,41 @@ def cover(score: Score, partial: dict[frozenset[int], dict[int, float] | None],
     return max(found)
 
 
-def best_partials(score: Score, buffers: list[DataFrame]) -> dict[frozenset[int], dict[int, float] | None]:
+def best_partials(score: Score, buffers: list[DataFrame], terms: tuple[Term, ...] = ()) -> dict[frozenset[int], dict[int, float] | None]:
     """Values of the best partial row for each proper subset, by one job.
 
     All rows of a partial set share a key, so its best values are the per-key
-    maxima.  Only the direct and anti-monotone terms hold for partial sets, and
-    these were applied to single tuples already.
+    maxima.  Of ``terms`` only the direct and anti-monotone ones hold for
+    partial sets, and single tuples met them already; where sums tell more of
+    two tuples and more together, those sets are joined and checked.
     """
+    found = _largest(score, buffers)
+    checked = [p for p, t in enumerate(terms) if t.partial([F.lit(0)]) is not None]
+    if checked:
+        for s in found:
+            if len(s) > 1 and found[s] is not None:
+                found[s] = _checked(score, buffers, sorted(s), terms, checked)
+    return found
+
+
+def _own(score: Score, members: list[int]) -> Score:
+    """The score of some participants; a user score is stood for by the sum."""
+    if score.kind == "user":
+        return Score()
+    return Score(score.kind, tuple(score.weights[i] for i in members) if score.weights else (), score.on_columns, score.on_values)
+
+
+def _checked(score: Score, buffers: list[DataFrame], members: list[int], terms: tuple[Term, ...], checked: list[int]) -> dict[int, float] | None:
+    sides = [buffers[i].select("k", F.col("v").alias(f"m{i}"), *(F.col(f"c{p}").alias(f"c{i}_{p}") for p in checked)) for i in members]
+    row = reduce(lambda a, b: a.join(b, "k"), sides)
+    for p in checked:
+        row = row.where(terms[p].partial([F.col(f"c{i}_{p}") for i in members]))
+    cols = [F.col(f"m{i}") for i in members]
+    top = row.agg(F.max(F.struct(_own(score, members).column(cols).alias("s"), *cols)).alias("x")).first()["x"]
+    return None if top is None else {i: top[f"m{i}"] for i in members}
+
+
+def _largest(score: Score, buffers: list[DataFrame]) -> dict[frozenset[int], dict[int, float] | None]:
     n = len(buffers)
     tops = [b.groupBy("k").agg(F.max("v").alias(f"m{i}")) for i, b in enumerate(buffers)]
     wide = reduce(lambda a, b: a.join(b, "k", "full"), tops)
@@ -53,8 +82,7 @@ def best_partials(score: Score, buffers: list[DataFrame]) -> dict[frozenset[int]
     for x, s in enumerate(subsets):
         cols = [F.col(f"m{i}") for i in sorted(s)]
         there = reduce(lambda a, b: a & b, [c.isNotNull() for c in cols])
-        own = Score(score.kind, tuple(score.weights[i] for i in sorted(s)) if score.weights else (), score.on_columns, score.on_values) if score.kind != "user" else Score()
-        aggs.append(F.max(F.when(there, F.struct(own.column(cols).alias("s"), *(c.alias(f"m{i}") for i, c in zip(sorted(s), cols))))).alias(f"x{x}"))
+        aggs.append(F.max(F.when(there, F.struct(_own(score, sorted(s)).column(cols).alias("s"), *(c.alias(f"m{i}") for i, c in zip(sorted(s), cols))))).alias(f"x{x}"))
     row = wide.agg(*aggs).first()
     out: dict[frozenset[int], dict[int, float] | None] = {frozenset(): {}}
     for x, s in enumerate(subsets):

@@ -7,8 +7,8 @@ predicate; otherwise nothing (MIN, MAX) or zero (SUM).  Over nothing at all,
 SUM and COUNT are 0, MIN is +infinity, MAX is -infinity and AVG fails.
 
 COUNT is read as SUM of ones and AVG as SUM: against ``m * bound`` when it has
-no predicate and m relations carry the attribute, else of ``attribute - bound``
-against 0 with signs kept, beside a COUNT of at least one.
+no predicate and m relations carry the attribute, never null; else of
+``attribute - bound`` against 0 with signs kept, beside a COUNT of at least one.
 """
 
 from __future__ import annotations
@@ -82,15 +82,15 @@ class Term:
     def attributes(self) -> set[str]:
         return {t.attribute for t in self.where} | ({self.attribute} if self.attribute else set())
 
-    def rewritten(self, carriers: int) -> tuple[Term, ...]:
-        """In terms of MIN, MAX and SUM; ``carriers`` relations have the attribute."""
+    def rewritten(self, carriers: int, nullable: bool = False) -> tuple[Term, ...]:
+        """In terms of MIN, MAX and SUM; ``carriers`` relations have the attribute, null in some tuples if ``nullable``."""
         if self.aggregate == "COUNT":
             return (replace(self, aggregate="SUM"),) if self.attribute is None else (replace(self, aggregate="SUM", attribute=None, where=self.where + (Test(self.attribute, "", None),)),)
         if self.aggregate != "AVG":
             return (self,)
-        if not self.where:
+        if not self.where and carriers and not nullable:
             return (replace(self, aggregate="SUM", bound=self.bound * carriers),)
-        some = Term("SUM", None, ">=", 1, self.where)
+        some = Term("SUM", None, ">=", 1, self.where + (Test(self.attribute, "", None),))
         return (replace(self, aggregate="SUM", bound=0, shift=self.bound, signed=True), some)
 
     def contribution(self, columns: set[str]) -> Column:
@@ -188,6 +188,12 @@ class Term:
         need = self._necessary()
         return COMPARE[need](reduce(operator.add, parts), F.lit(self.bound)) if need and self.aggregate == "SUM" else None
 
+    def merged(self, parts: list[Column]) -> Column:
+        """The contribution of several participants taken as one."""
+        if self.aggregate == "SUM":
+            return reduce(operator.add, parts)
+        return parts[0] if len(parts) == 1 else (F.least if self.aggregate == "MIN" else F.greatest)(*parts)
+
     def coordinate(self, part: Column) -> tuple[str, Column] | None:
         """("max", c): more is better; ("same", c): equal only; None: no say."""
         if self.aggregate == "SUM":
@@ -220,10 +226,10 @@ class Constraint:
     def __str__(self) -> str:
         return " AND ".join(map(str, self.terms))
 
-    def rewritten(self, columns: list[set[str]], signed: set[str] = frozenset()) -> tuple[Term, ...]:
+    def rewritten(self, columns: list[set[str]], signed: set[str] = frozenset(), nullable: set[str] = frozenset()) -> tuple[Term, ...]:
         """Terms in MIN, MAX and SUM for relations with these columns."""
         out = []
         for t in self.terms:
-            for r in t.rewritten(sum(t.attributes <= c for c in columns)):
+            for r in t.rewritten(sum(t.attributes <= c for c in columns), t.attribute in nullable):
                 out.append(replace(r, signed=True) if r.attribute in signed and r.aggregate == "SUM" else r)
         return tuple(out)

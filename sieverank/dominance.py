@@ -12,7 +12,6 @@ from __future__ import annotations
 import bisect
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -65,50 +64,118 @@ def survivors(values: np.ndarray, points: np.ndarray, limit: int, strict_values:
     return keep
 
 
-def k_skyband(q: RankJoinQuery, side: DataFrame, limit: int | None = None) -> DataFrame:
-    """``side`` without tuples that ``limit`` others of their key dominate."""
+def layers(values: np.ndarray, limit: int) -> np.ndarray:
+    """Which of a group's rows, in access order, are in the first ``limit`` layers of one coordinate.
+
+    A layer is what exceeds everything before it that no earlier layer took; a
+    row in a later layer has ``limit`` rows ahead that are as good.  So the
+    layers hold the skyband, and a little more.
+    """
+    keep, left = np.zeros(len(values), dtype=bool), np.arange(len(values))
+    for _ in range(limit):
+        own = values[left]
+        ahead = np.maximum.accumulate(own)
+        new = np.ones(len(own), dtype=bool)
+        new[1:] = own[1:] > ahead[:-1]
+        keep[left[new]] = True
+        left = left[~new]
+        if not len(left):
+            break
+    return keep
+
+
+#: Parts that a key's rows are dealt to before the last step, and rows that a task reduces at once.
+SALTS, CHUNK = 16, 1 << 18
+
+
+def k_skyband(q: RankJoinQuery, side: DataFrame, limit: int | None = None, ids: list[str] | None = None, salts: int = SALTS) -> DataFrame:
+    """``side`` without tuples that ``limit`` others of their key dominate.
+
+    ``ids``: the columns that tell tuples of equal value apart, in order.  The
+    skyband of a union lies inside the union of skybands, so every key's rows
+    are reduced in ``salts`` parts, and what is left of them once more: a hot
+    key, or the one key of a join without condition, is never met whole.
+    """
     limit = q.limit if limit is None else limit
+    ids = ids or ["t"]
     better, same = coordinates(q)
-    order = [F.col("v").desc(), F.col("t")]
     included = q.ties == "include"
+    if limit <= 0:
+        return side.where("false")
+    if not better or limit == 1 and len(better) == 1 and not included:
+        salt = F.pmod(F.xxhash64(F.lit(7), *ids), F.lit(salts)).cast("int")
+        few = _by_window(side.withColumn("salt", salt), ["k", *same, "salt"], better, limit, ids, included) if salts > 1 else side
+        return _by_window(few, ["k", *same], better, limit, ids, included).select(side.columns)
+    return _grouped(side, better, same, limit, included, ids, salts)
+
+
+def _by_window(side: DataFrame, group: list, better: list[Column], limit: int, ids: list[str], included: bool) -> DataFrame:
+    """Forms that windows can say: the first ``limit`` of a group, or whatever beats all before it."""
+    window, order = Window.partitionBy(*group), [F.col("v").desc(), *ids]
     if not better:
-        window = Window.partitionBy("k", *same)
         place = F.rank().over(window.orderBy(order[0])) if included else F.row_number().over(window.orderBy(*order))
         return side.withColumn("skip", place).where(F.col("skip") <= limit).drop("skip")
-    if limit == 1 and len(better) == 1 and not included:
-        ahead = F.max(better[0]).over(Window.partitionBy("k", *same).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1))
-        return side.withColumns({"skip": ahead, "own": better[0]}).where(F.col("skip").isNull() | (F.col("skip") < F.col("own"))).drop("skip", "own")
-    return _grouped(side, better, same, limit, included)
+    ahead = F.max(better[0]).over(window.orderBy(*order).rowsBetween(Window.unboundedPreceding, -1))
+    return side.withColumns({"skip": ahead, "own": better[0]}).where(F.col("skip").isNull() | (F.col("skip") < F.col("own"))).drop("skip", "own")
 
 
-def _grouped(side: DataFrame, better: list[Column], same: list[Column], limit: int, included: bool) -> DataFrame:
-    """The general case: a partial step inside each batch, then one per group.
+def _grouped(side: DataFrame, better: list[Column], same: list[Column], limit: int, included: bool, ids: list[str], salts: int) -> DataFrame:
+    """The general case, in Arrow steps: inside each task, per salted group, per group.
 
-    The skyband of a union lies inside the union of skybands, so partial steps
-    lose nothing; they are what a hot key's rows are reduced by before they
-    meet.
+    A task holds ``CHUNK`` rows at a time and what they were reduced to.
     """
     ship(side.sparkSession)
     names = side.columns
     wide = side.withColumns({f"b{x}": c.cast("double") for x, c in enumerate(better)} | {f"s{x}": c.cast("double") for x, c in enumerate(same)})
-    wide = wide.withColumn("group", F.xxhash64("k", *(f"s{x}" for x in range(len(same)))))
-    group = ["k", *(f"s{x}" for x in range(len(same)))]
+    parts = ["k", *(f"s{x}" for x in range(len(same)))]
+    wide = wide.withColumns({"group": F.xxhash64(*parts), "group_2": F.xxhash64(F.lit(1), *parts)})
+    if salts > 1:
+        wide = wide.withColumn("salt", F.pmod(F.xxhash64(F.lit(7), *ids), F.lit(salts)).cast("int"))
     points = [f"b{x}" for x in range(len(better))]
 
-    def reduced(pdf: pd.DataFrame) -> np.ndarray:
-        if not len(pdf):
-            return np.zeros(0, dtype=bool)
-        order = np.lexsort((pdf["t"].to_numpy(), -pdf["v"].to_numpy(dtype=np.float64)))
-        return order[survivors(pdf["v"].to_numpy()[order], pdf[points].to_numpy(dtype=np.float64)[order], limit, included)]
+    def ordered(table: pa.Table) -> np.ndarray:
+        """Rows by group, then access order."""
+        keys = [table.column(c).to_numpy() for c in reversed(ids)]
+        return np.lexsort((*keys, -table.column("v").to_numpy().astype(np.float64), table.column("group_2").to_numpy(), table.column("group").to_numpy()))
+
+    def reduced(table: pa.Table) -> pa.Table:
+        if not table.num_rows:
+            return table
+        order = ordered(table)
+        hashed, again = (table.column(c).to_numpy()[order] for c in ("group", "group_2"))
+        values = table.column("v").to_numpy()[order]
+        at = np.column_stack([table.column(c).to_numpy() for c in points]).astype(np.float64)[order]
+        bounds = [0, *(np.flatnonzero((hashed[1:] != hashed[:-1]) | (again[1:] != again[:-1])) + 1).tolist(), len(order)]
+        keep = np.zeros(len(order), dtype=bool)
+        for a, b in zip(bounds, bounds[1:]):
+            own = slice(a, b)
+            if len(points) == 1 and not included and b - a > 64:
+                few = np.flatnonzero(layers(at[own, 0], limit)) + a
+                keep[few[survivors(values[few], at[few], limit)]] = True
+            else:
+                keep[own] = survivors(values[own], at[own], limit, included)
+        return table.take(pa.array(np.sort(order[keep])))
 
     def partial(batches):
+        held: list[pa.RecordBatch] = []
+        rows = 0
         for batch in batches:
-            light = batch.select(["group", "t", "v", *points]).to_pandas()
-            picks = [idx[reduced(light.iloc[idx])] for idx in light.groupby("group", sort=False).indices.values()]
-            yield batch.take(pa.array(np.sort(np.concatenate(picks)) if picks else np.empty(0, np.int64)))
+            held.append(batch)
+            rows += batch.num_rows
+            if rows >= CHUNK:
+                small = reduced(pa.Table.from_batches(held))
+                if small.num_rows > CHUNK // 2:  # hardly anything goes: pass it on, the next step has all of the group
+                    yield from small.to_batches()
+                    held, rows = [], 0
+                else:
+                    held, rows = small.to_batches(), small.num_rows
+        if held:
+            yield from reduced(pa.Table.from_batches(held)).to_batches()
 
     def final(table: pa.Table) -> pa.Table:
-        return table.take(pa.array(np.sort(reduced(table.select(["t", "v", *points]).to_pandas())))).select(names)
+        return reduced(table).select(names)
 
     small = wide.mapInArrow(partial, wide.schema)
-    return small.groupBy("group", *group).applyInArrow(final, side.schema)
+    if salts > 1:
+        small = small.groupBy("group", "group_2", "salt").applyInArrow(reduced, wide.schema)
+    return small.groupBy("group", "group_2", *parts).applyInArrow(final, side.schema)

@@ -9,27 +9,42 @@ from .constraints import COMPARE
 from .model import RankJoinQuery, _all
 
 
-def promising(q: RankJoinQuery, i: int) -> DataFrame:
-    """Relation i without tuples that cannot be in any satisfying row by themselves."""
-    df = q.relations[i].df
+def promising(q: RankJoinQuery, i: int, df: DataFrame | None = None) -> DataFrame:
+    """Relation i, or ``df`` in its stead, without tuples that cannot be in any satisfying row by themselves."""
+    df = q.relations[i].df if df is None else df
     early = [f for f in (t.scan_filter(set(df.columns)) for t in q.terms) if f is not None]
     side = q.narrow(i, df.where(_all(early)) if early else df)
     tests = [t.promising(F.col(f"c{p}")) for p, t in enumerate(q.terms)]
     return side.where(_all([t for t in tests if t is not None]))
 
 
-def sign_guard(q: RankJoinQuery) -> RankJoinQuery:
-    """The query with every attribute that goes below zero marked as signed.
+def inspected(q: RankJoinQuery) -> RankJoinQuery:
+    """The query with attributes that go below zero, or are null, marked as such.
 
-    One aggregate per relation with a summed attribute.
+    One aggregate per relation, over the attributes of SUM and AVG terms that
+    the relation does not come with figures for; none where it does.  A
+    product score is refused where values go below zero, since it is not
+    monotone there.
     """
-    found = set()
+    signed, nullable, done = set(q.signed), set(q.nullable), {}
+    summed = {t.attribute for t in q.constraint.terms if t.aggregate in ("SUM", "AVG") and t.attribute}
     for r in q.relations:
-        own = sorted({t.attribute for t in q.terms if t.aggregate == "SUM" and t.attribute in r.df.columns})
-        if own:
-            least = r.df.agg(*(F.min(a).alias(a) for a in own)).first()
-            found |= {a for a in own if least[a] is not None and least[a] < 0}
-    return q.with_(signed=q.signed | frozenset(found)) if found else q
+        own = sorted(summed & set(r.df.columns))
+        found = {a: r.known[a] for a in own if a in r.known}
+        missing = [a for a in own if a not in found]
+        product = q.score.kind == "product"
+        if missing or product:
+            key = (id(r.df), tuple(missing))
+            if key not in done:
+                figures = [x for a in missing for x in (F.min(a).alias(f"min_{a}"), F.count_if(F.col(a).isNull()).alias(f"nulls_{a}"))]
+                done[key] = r.df.agg(F.min(r.total).alias("least value"), *figures).first()
+            row = done[key]
+            found |= {a: (row[f"min_{a}"], row[f"nulls_{a}"]) for a in missing}
+            if product and row["least value"] is not None and row["least value"] < 0:
+                raise ValueError("a product of values below zero is not monotone")
+        signed |= {a for a, (least, _) in found.items() if least is not None and least < 0}
+        nullable |= {a for a, (_, nulls) in found.items() if nulls}
+    return q.with_(signed=frozenset(signed), nullable=frozenset(nullable))
 
 
 def key_reduce(sides: list[DataFrame]) -> list[DataFrame]:
@@ -86,16 +101,22 @@ def _completable(term, p: int, i: int, n: int) -> Column:
     return own.isNull() | COMPARE[term.compare](own, F.lit(term.bound))
 
 
-def score_floor(q: RankJoinQuery, sides: list[DataFrame], least: float) -> list[DataFrame]:
-    """Each side without tuples whose best possible score is below ``least``."""
+def score_floor(q: RankJoinQuery, sides: list[DataFrame], least: float, unseen: list[float] | None = None) -> list[DataFrame]:
+    """Each side without tuples whose best possible score is below ``least``.
+
+    ``unseen``: for sides that are read in part, the value that their other
+    tuples do not exceed; a key without partners so far may get one of those.
+    """
     tops = [s.groupBy("k").agg(F.max("v").alias(f"top{i}")) for i, s in enumerate(sides)]
     out = []
     for i, side in enumerate(sides):
-        wide = side
+        wide, best = side, {}
         for j, other in enumerate(tops):
             if j != i:
-                wide = wide.join(other, "k")
-        reach = q.score.column([F.col("v") if j == i else F.col(f"top{j}") for j in range(len(sides))])
+                more = unseen is not None and unseen[j] != float("-inf")
+                wide = wide.join(other, "k", "left" if more else "inner")
+                best[j] = F.greatest(F.col(f"top{j}").cast("double"), F.lit(float(unseen[j]))) if more else F.col(f"top{j}")
+        reach = q.score.column([F.col("v") if j == i else best[j] for j in range(len(sides))])
         keep = reach > least if q.ties == "any" else reach >= least
         out.append(wide.where(keep).select(side.columns))
     return out

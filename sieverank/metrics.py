@@ -9,9 +9,10 @@ from statistics import median
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .access import ranked
+from .access import ranked, running_max
 from .model import RankJoinQuery, RankJoinResult, feasible, join_all
 from .plans.one_pass import pruned_sides
+from .storage import materialise
 
 
 def timed(run: Callable[[], RankJoinResult], repeats: int = 3) -> float:
@@ -33,48 +34,51 @@ def stop_steps(q: RankJoinQuery, prune: str = "none") -> DataFrame:
     least of these.  One row: step, depth_1, depth_2 (lists of any length; with
     fewer than k results both are read to the end).  Values and ranks alone are
     needed, so the measure never simulates the accesses.
+
+    Orders over all rows are kept in range partitions; only figures per
+    partition and the k least steps meet in one task.
     """
     if q.n != 2 or q.score.kind != "sum" or q.score.weights:
         raise ValueError("the closed form is for two relations and plain sums")
-    sides = [ranked(q.narrow(i), [F.col("v").desc(), F.col("t")]) for i in range(2)]
-    sizes = [s.count() for s in sides]
-    first = [s.agg(F.max("v")).first()[0] for s in sides]
-    total = sum(sizes)
-    short = min(sizes)
+    sides = [materialise(ranked(q.narrow(i), [F.col("v").desc(), F.col("t")]), "ranked") for i in range(2)]
+    sizes, first = zip(*(s.agg(F.count("*"), F.max("v")).first() for s in sides))
+    total, short = sum(sizes), min(sizes)
 
     def step_of(i: int, place):
         """Step of the place-th access of list i: alternating, then the longer list alone."""
         return F.when(place <= short, 2 * place - (1 - i)).otherwise(place + short).cast("long")
 
-    seen = [s.select(step_of(i, F.col("place")).alias("step"), F.col("v").alias(f"v{i}"), (F.col("place") == sizes[i]).alias(f"end{i}")) for i, s in enumerate(sides)]
-    steps = seen[0].join(seen[1], "step", "full")
-    # values fall with the step, so the bound of a step is found from the last access of each list
-    narrow = [s.select("t", F.col("place"), *[c for c in s.columns if c == "k" or c == "v" or c[0] == "c"]) for s in sides]
-    joined = join_all(q, [n.drop("place") for n in narrow]) if prune == "none" else join_all(q, pruned_sides(q, prune))
-    rows = feasible(q, joined)
+    # after a step, the other list's last value is that of its access just before (or its first)
+    def bound(i: int) -> DataFrame:
+        """The bound after each access of list i."""
+        here, other = sides[i], sides[1 - i]
+        met = F.col("place") if i else F.greatest(F.col("place") - 1, F.lit(1))
+        met = F.least(met, F.lit(sizes[1 - i]))
+        wide = here.select("place", F.col("v").alias("own"), met.alias("at")).join(other.select(F.col("place").alias("at"), F.col("v").alias("theirs")), "at", "left")
+        ended = [F.col("place") >= sizes[i], (F.col("place") - (0 if i else 1)) >= sizes[1 - i]]
+        low = [
+            F.when(ended[0], F.lit(float("-inf"))).otherwise(F.col("own").cast("double") + F.lit(first[1 - i])),
+            F.when(ended[1], F.lit(float("-inf"))).otherwise(F.coalesce(F.col("theirs"), F.lit(first[1 - i])).cast("double") + F.lit(first[i])),
+        ]
+        return wide.select(step_of(i, F.col("place")).alias("step"), F.greatest(*low).alias("tau"))
+
+    taus = bound(0).union(bound(1)) if all(sizes) else None
+    rows = feasible(q, join_all(q, [s.drop("place") for s in sides] if prune == "none" else pruned_sides(q, prune)))
     at = rows
     for i in range(2):
-        at = at.join(narrow[i].select(F.col("t").alias(f"tid_{i + 1}"), step_of(i, F.col("place")).alias(f"s{i}")), f"tid_{i + 1}")
-    certain = at.select("score", F.greatest("s0", "s1").alias("ready"))
-    best_rows = certain.groupBy("score", "ready").count()
-    running = steps.withColumn("part", F.floor(F.col("step") / 65536))
-    lows = running.groupBy("part").agg(*(F.min(f"v{i}").alias(f"m{i}") for i in range(2)), *(F.max(F.coalesce(f"end{i}", F.lit(False))).alias(f"e{i}") for i in range(2)))
-    before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # one row per 65536 steps
-    carried = lows.select("part", *(F.min(f"m{i}").over(before).alias(f"b{i}") for i in range(2)), *(F.max(f"e{i}").over(before).alias(f"f{i}") for i in range(2)))
-    own = Window.partitionBy("part").orderBy("step").rowsBetween(Window.unboundedPreceding, 0)
-    state = running.join(carried, "part").select(
-        "step", *(F.least(F.min(f"v{i}").over(own), F.col(f"b{i}")).alias(f"last{i}") for i in range(2)),
-        *(F.greatest(F.max(F.coalesce(f"end{i}", F.lit(False))).over(own), F.coalesce(f"f{i}", F.lit(False))).alias(f"done{i}") for i in range(2)),
-    )
-    low = [F.when(F.col(f"done{i}"), F.lit(float("-inf"))).otherwise(F.coalesce(F.col(f"last{i}"), F.lit(first[i])).cast("double") + F.lit(first[1 - i])) for i in range(2)]
-    taus = state.select("step", F.greatest(*low).alias("tau"))
-    # the first step whose bound is at most a score: one row per distinct bound
-    drops = taus.groupBy("tau").agg(F.min("step").alias("from"))
-    scores = best_rows.select("score").distinct()
-    reach = scores.join(F.broadcast(drops), F.col("tau") <= F.col("score") if q.ties == "any" else F.col("tau") < F.col("score"), "left").groupBy("score").agg(F.min("from").alias("from"))
-    when = best_rows.join(reach, "score").withColumn("certain", F.greatest("ready", F.coalesce("from", F.lit(total))))
-    per_step = when.groupBy("certain").agg(F.sum("count").alias("n"))
-    counted = per_step.withColumn("upto", F.sum("n").over(Window.orderBy("certain").rowsBetween(Window.unboundedPreceding, 0)))
+        at = at.join(sides[i].select(F.col("t").alias(f"tid_{i + 1}"), step_of(i, F.col("place")).alias(f"s{i}")), f"tid_{i + 1}")
+    groups = at.groupBy("score", F.greatest("s0", "s1").alias("ready")).count()
+    if taus is None:
+        when = groups.withColumn("certain", F.lit(total).cast("long"))
+    else:
+        # bounds fall with the step: one past the last step whose bound is too high for a score
+        high = taus.select(F.col("tau").alias("value"), F.lit(1 if q.ties == "any" else 0).alias("kind"), "step", F.lit(None).cast("long").alias("ready"), F.lit(None).cast("long").alias("count"))
+        asked = groups.select(F.col("score").cast("double").alias("value"), F.lit(1 - (1 if q.ties == "any" else 0)).alias("kind"), F.lit(None).cast("long").alias("step"), "ready", "count")
+        placed = running_max(high.union(asked), [F.col("value").desc(), "kind"], "step", "last")
+        when = placed.where("ready is not null").select(F.least(F.greatest("ready", F.coalesce("last", F.lit(0)) + 1), F.greatest("ready", F.lit(total))).alias("certain"), "count")
+    least = when.groupBy("certain").agg(F.sum("count").alias("n")).orderBy("certain").limit(max(1, q.k))
+    # k rows at most
+    counted = least.withColumn("upto", F.sum("n").over(Window.orderBy("certain").rowsBetween(Window.unboundedPreceding, 0)))
     stop = counted.where(F.col("upto") >= q.k).agg(F.min("certain").alias("found"))
     step = F.coalesce("found", F.lit(total))
     left = F.when(step <= 2 * short, F.ceil(step / 2)).otherwise(F.lit(short) + (step - 2 * short if sizes[0] >= sizes[1] else F.lit(0)))

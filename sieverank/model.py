@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Mapping, Sequence
 from dataclasses import dataclass, field, replace
+from typing import TYPE_CHECKING
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -12,18 +13,27 @@ from .constraints import Constraint, Term
 from .parser import parse
 from .score import Score
 
+if TYPE_CHECKING:
+    from .access import RankedLayout
+
 
 @dataclass(frozen=True)
 class RankedRelation:
     """A table with a unique ``tid``, a join key, a value to rank by, and attributes.
 
     Several key columns are compared together; several value columns are added up.
+    Rows without key, id or value take no part.  ``known``: for attributes whose
+    least value and number of nulls are known beforehand, these two; others are
+    measured when a constraint needs them.  ``layout``: the stored form that
+    sorted access reads.
     """
 
     df: DataFrame
     tid: str = "tid"
     key: tuple[str, ...] | str = "j"
     value: tuple[str, ...] | str = "v"
+    known: Mapping[str, tuple[float | None, int]] = field(default_factory=dict, compare=False)
+    layout: RankedLayout | None = field(default=None, compare=False)
 
     @property
     def keys(self) -> tuple[str, ...]:
@@ -33,10 +43,13 @@ class RankedRelation:
     def values(self) -> tuple[str, ...]:
         return (self.value,) if isinstance(self.value, str) else tuple(self.value)
 
+    @property
+    def total(self) -> Column:
+        return sum((F.col(c) for c in self.values[1:]), F.col(self.values[0]))
+
     def validate(self) -> None:
-        """One small aggregate: ids unique and present, values present."""
-        v = sum((F.col(c) for c in self.values[1:]), F.col(self.values[0]))
-        n, ids, bad = self.df.agg(F.count("*"), F.countDistinct(self.tid), F.count_if(v.isNull() | F.col(self.tid).isNull())).first()
+        """Ids unique and present, values present; a shuffle of all ids, so not part of any plan."""
+        n, ids, bad = self.df.agg(F.count("*"), F.countDistinct(self.tid), F.count_if(self.total.isNull() | F.col(self.tid).isNull())).first()
         if bad:
             raise ValueError(f"{bad} rows without id or value")
         if n != ids:
@@ -51,7 +64,8 @@ class RankJoinQuery:
     everything, and a list of (left column, right column) joins relation i + 1
     to relation i (a chain).  ``ties``: "stable" breaks ties by ids in relation
     order; "any" may return other rows of equal score; "include" returns every
-    row that ties with the k-th.  ``signed``: attributes that may be negative.
+    row that ties with the k-th.  ``signed``: attributes that may be negative;
+    ``nullable``: those that may be null.  ``top_k_join`` finds both by itself.
     ``combination``: copies of one relation must be distinct tuples, each set
     reported once, ids ascending.
     """
@@ -63,6 +77,7 @@ class RankJoinQuery:
     on: object = "key"
     ties: str = "stable"
     signed: frozenset[str] = frozenset()
+    nullable: frozenset[str] = frozenset()
     combination: bool = False
 
     def __post_init__(self):
@@ -79,7 +94,7 @@ class RankJoinQuery:
 
     @property
     def terms(self) -> tuple[Term, ...]:
-        return self.constraint.rewritten([set(r.df.columns) for r in self.relations], self.signed)
+        return self.constraint.rewritten([set(r.df.columns) for r in self.relations], self.signed, self.nullable)
 
     @property
     def limit(self) -> int:
@@ -89,16 +104,18 @@ class RankJoinQuery:
     def with_(self, **changes) -> RankJoinQuery:
         return replace(self, **changes)
 
-    def narrow(self, i: int, df: DataFrame | None = None) -> DataFrame:
+    def narrow(self, i: int, df: DataFrame | None = None, keyless: bool = False) -> DataFrame:
         """Relation i as (k, t, v, c0, c1, ...): key, id, value, contributions.
 
         Payload stays behind and is fetched by id for the winners only.  ``df``:
-        the relation's rows when some were filtered out already.
+        the relation's rows when some were filtered out already; ``keyless``:
+        rows without a key stay, with a null one.
         """
         r = self.relations[i]
         columns = set(r.df.columns)
-        key = F.lit(0) if self.on is None or isinstance(self.on, list) else F.col(r.keys[0]) if len(r.keys) == 1 else F.struct(*r.keys)
-        value = sum((F.col(c) for c in r.values[1:]), F.col(r.values[0]))
+        shared = self.on == "key"
+        whole = _all([F.col(c).isNotNull() for c in r.keys])
+        key = F.lit(0) if not shared else F.col(r.keys[0]) if len(r.keys) == 1 else F.when(whole, F.struct(*r.keys)) if keyless else F.struct(*r.keys)
         parts = [t.contribution(columns).alias(f"c{p}") for p, t in enumerate(self.terms)]
         links = []
         if isinstance(self.on, list):
@@ -106,9 +123,10 @@ class RankJoinQuery:
                 links.append(F.col(self.on[i - 1][1]).alias("l_in"))
             if i < self.n - 1:
                 links.append(F.col(self.on[i][0]).alias("l_out"))
-        out = (r.df if df is None else df).select(key.alias("k"), F.col(r.tid).alias("t"), value.alias("v"), *parts, *links)
-        needed = ["k", *(c for c in ("l_in", "l_out") if c in out.columns)]
-        return out.where(_all([F.col(c).isNotNull() for c in needed]))
+        needed = [r.tid, *r.values, *(r.keys if shared and not keyless else ())]
+        present = (r.df if df is None else df).where(_all([F.col(c).isNotNull() for c in dict.fromkeys(needed)]))
+        out = present.select(key.alias("k"), F.col(r.tid).alias("t"), r.total.alias("v"), *parts, *links)
+        return out.where(_all([F.col(c).isNotNull() for c in ("l_in", "l_out") if c in out.columns])) if links else out
 
 
 @dataclass
@@ -166,9 +184,18 @@ def best(q: RankJoinQuery, rows: DataFrame) -> DataFrame:
     ids = [f"tid_{i}" for i in range(1, q.n + 1)]
     order = [F.col("score").desc(), *ids]
     if q.ties == "include":
-        least = rows.orderBy(F.col("score").desc()).limit(q.k).agg(F.min("score").alias("least"))
-        tied = rows.join(F.broadcast(least), F.col("score") >= F.col("least")).drop("least")
-        return tied.withColumn("rank", F.rank().over(Window.orderBy(F.col("score").desc())).cast("long")).select("rank", "score", *ids)
+        return tied(q, rows, rows.orderBy(F.col("score").desc()).limit(q.k).select("score"))
     top = rows.orderBy(*order).limit(q.k)
     # k rows at most: numbering them in one task is bounded by the query itself
     return top.withColumn("rank", F.row_number().over(Window.orderBy(*order)).cast("long")).select("rank", "score", *ids)
+
+
+def tied(q: RankJoinQuery, rows: DataFrame, top: DataFrame) -> DataFrame:
+    """All ``rows`` whose score is among the k best scores ``top``, ranked, however many tie.
+
+    A row's rank follows from its score alone, so only the k scores are numbered.
+    """
+    from pyspark.sql import Window
+
+    ranks = top.select("score", F.rank().over(Window.orderBy(F.col("score").desc())).cast("long").alias("rank")).distinct()
+    return rows.join(F.broadcast(ranks), "score").select("rank", "score", *(f"tid_{i}" for i in range(1, q.n + 1)))

@@ -11,6 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .filters import inspected
 from .model import RankJoinQuery, RankJoinResult, best, feasible, join_all
 from .plans.one_pass import pruned_sides
 
@@ -19,6 +20,7 @@ def outer_top_k(q: RankJoinQuery, how: str = "left", prune: str = "dominance") -
     """Two relations; ``how`` is left, right or full.  Ids of absent partners are null."""
     if q.n != 2 or q.on != "key" or how not in ("left", "right", "full"):
         raise ValueError("an outer join takes two relations, their keys, and left, right or full")
+    q = inspected(q)
     rows = feasible(q, join_all(q, pruned_sides(q, prune)))
     if how in ("left", "full"):
         rows = rows.unionByName(_alone(q, 0))
@@ -28,25 +30,11 @@ def outer_top_k(q: RankJoinQuery, how: str = "left", prune: str = "dominance") -
 
 
 def _alone(q: RankJoinQuery, i: int) -> DataFrame:
-    own, other = _with_null_keys(q, i), q.narrow(1 - i)
-    lone = own.join(other.select("k").distinct(), "k", "left_anti")
-    absent = {"k": F.col("k"), "t": F.lit(None).cast("long"), "v": F.lit(0)}
+    """Satisfying rows of relation i's tuples that have no partner, those without a key included."""
+    lone = q.narrow(i, keyless=True).join(q.narrow(1 - i).select("k").distinct(), "k", "left_anti")
+    absent = {"t": F.lit(None).cast("long"), "v": F.lit(0)}
     absent |= {f"c{p}": F.lit(0) if t.aggregate == "SUM" else F.lit(None).cast("double") for p, t in enumerate(q.terms)}
-    sides = [lone.select([F.col(c).alias(f"{c}__{i}") for c in lone.columns])]
-    wide = sides[0]
-    named = wide.select(
-        *(F.col(f"{c}__{i}").alias(_name(c, i)) for c in lone.columns if c != "k"),
-        *(v.alias(_name(c, 1 - i)) for c, v in absent.items() if c != "k"),
-    )
-    return feasible(q, named)
-
-
-def _with_null_keys(q: RankJoinQuery, i: int) -> DataFrame:
-    """Relation i, tuples without a key included: they never have a partner."""
-    r = q.relations[i]
-    bare = q.with_(on=None).narrow(i).drop("k")
-    keys = r.df.select(F.col(r.tid).alias("t"), (F.col(r.keys[0]) if len(r.keys) == 1 else F.struct(*r.keys)).alias("k"))
-    return bare.join(keys, "t")
+    return feasible(q, lone.select(*(F.col(c).alias(_name(c, i)) for c in absent), *(x.alias(_name(c, 1 - i)) for c, x in absent.items())))
 
 
 def _name(column: str, i: int) -> str:

@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
 from ..constraints import Property
 from ..dominance import k_skyband
-from ..filters import key_reduce, promising, remainder
+from ..filters import key_reduce, promising, remainder, score_floor
 from ..model import RankJoinQuery, RankJoinResult, best, feasible, join_all
 
 
@@ -12,14 +15,19 @@ def brute(q: RankJoinQuery) -> RankJoinResult:
     return RankJoinResult(best(q, feasible(q, join_all(q, [q.narrow(i) for i in range(q.n)]))))
 
 
-def pruned_sides(q: RankJoinQuery, prune: str = "dominance", reduce_keys: bool = False, use_remainder: bool = False):
-    """Each relation after the filters and, for "dominance", its k-skyband."""
+def pruned_sides(q: RankJoinQuery, prune: str = "dominance", reduce_keys: bool = False, use_remainder: bool = False, least: float | None = None) -> list[DataFrame]:
+    """Each relation after the filters and, for "dominance", its k-skyband.
+
+    ``least``: a score that k rows are known to reach.
+    """
     sides = [promising(q, i) for i in range(q.n)]
     shared = q.on == "key"
     if shared and reduce_keys:
         sides = key_reduce(sides)
     if shared and use_remainder:
         sides = remainder(q, sides)
+    if shared and least is not None:
+        sides = score_floor(q, sides, least)
     if prune == "dominance" and not isinstance(q.on, list):
         sides = [k_skyband(q, s) for s in sides]
     elif prune not in ("dominance", "promising"):
@@ -27,14 +35,29 @@ def pruned_sides(q: RankJoinQuery, prune: str = "dominance", reduce_keys: bool =
     return sides
 
 
-def pushdown(q: RankJoinQuery, prune: str = "dominance", reduce_keys: bool = False, use_remainder: bool = False) -> RankJoinResult:
+def pushdown(q: RankJoinQuery, prune: str = "dominance", reduce_keys: bool = False, use_remainder: bool = False, floor: float | None = None) -> RankJoinResult:
     """Filters, then (for "dominance") per-key skybands, then one join and a top-k.
 
     Chains over several keys are filtered only: dominance asks for equal keys
     on all joins.  For three relations and more, partial rows whose terms can
-    no longer be met are dropped between the joins.
+    no longer be met are dropped between the joins.  ``floor``: the share of
+    each relation, its largest values, that is joined first to find a score
+    that k rows reach; tuples that cannot reach it go before all else.
     """
-    return RankJoinResult(best(q, feasible(q, join_all(q, pruned_sides(q, prune, reduce_keys, use_remainder), early=True))))
+    least = _first_floor(q, prune, floor) if floor and q.on == "key" and q.k else None
+    return RankJoinResult(best(q, feasible(q, join_all(q, pruned_sides(q, prune, reduce_keys, use_remainder, least), early=True))))
+
+
+def _first_floor(q: RankJoinQuery, prune: str, share: float) -> float | None:
+    """The k-th score among rows of the largest values, or none where these give fewer rows."""
+    sides = []
+    for i in range(q.n):
+        side = promising(q, i)
+        cut = side.agg(F.percentile_approx(F.col("v").cast("double"), 1 - share, 1000)).first()[0]
+        side = side.where(F.col("v") >= cut) if cut is not None else side
+        sides.append(k_skyband(q, side) if prune == "dominance" else side)
+    rows = best(q.with_(ties="stable"), feasible(q, join_all(q, sides, early=True))).agg(F.count("*"), F.min("score")).first()
+    return rows[1] if rows[0] >= q.k else None
 
 
 def choose_pruning(q: RankJoinQuery, fraction: float = 0.05, gain: float = 0.8) -> str:

@@ -4,26 +4,34 @@ After each round, and for each relation, ``n`` is the number of partner sets
 whose values, with the largest value still unseen there, exceed the k-th score;
 each exists as a satisfying row with probability ``p``, so some do with
 probability ``1 - (1 - p) ** n``.  The loop stops when that is at most ``eps``
-for every relation, and never before k rows are found.  A chance measured on a
-sample is taken at the upper end of its confidence interval, so that a sample
-without hits does not pass for a chance of nil.
+for every relation, and never before k rows are found.
+
+Where all relations have ranked layouts, histograms and counts by key come
+from there, ``p`` is the product of the terms' shares (by histogram, tails
+rounded up) and the join's, and nothing but the blocks reached is read.
+Elsewhere ``p`` is measured on a sample and taken at the upper end of its
+confidence interval, so that a sample without hits does not pass for a chance
+of nil.
 """
 
 from __future__ import annotations
 
 from ..bounds import NEVER
 from ..model import RankJoinQuery, RankJoinResult
-from ..selectivity import careful_selectivity, exceed_prob, join_selectivity, partner_sets, value_histogram
+from ..selectivity import careful_selectivity, exceed_prob, join_selectivity, partner_sets, stored_selectivity, value_histogram
 from .rounds import Search
 
 
-def probabilistic(q: RankJoinQuery, eps: float = 0.05, prune: str = "dominance", first: int | None = None, growth: float = 4.0, check_every: int = 1, selectivity: float | None = None) -> RankJoinResult:
+def probabilistic(
+    q: RankJoinQuery, eps: float = 0.05, prune: str = "dominance", first: int | None = None, growth: float = 4.0, check_every: int = 1, selectivity: float | None = None, use_layout: bool = True
+) -> RankJoinResult:
     """``selectivity``: of join and constraint together; estimated when left out."""
-    search = Search(q, prune, first, growth)
+    search = Search(q, prune, first, growth, use_layout=use_layout)
+    stored = all(search.layouts)
     if selectivity is None:
-        selectivity = join_selectivity([q.narrow(i) for i in range(q.n)]) * careful_selectivity(q)
+        selectivity = stored_selectivity(q) if stored else join_selectivity([q.narrow(i) for i in range(q.n)]) * careful_selectivity(q)
     chance = max(selectivity, 1e-12)
-    bins = [value_histogram(q.narrow(i)) for i in range(q.n)]
+    bins = [x.bins[x.value] for x in search.layouts] if stored else [value_histogram(q.narrow(i)) for i in range(q.n)]
     risks: list[float] = []
     while not search.done():
         search.step()
@@ -31,7 +39,7 @@ def probabilistic(q: RankJoinQuery, eps: float = 0.05, prune: str = "dominance",
             continue
         risks = []
         for i, ceiling in enumerate(search.ceilings):
-            sets = 0 if ceiling == NEVER else partner_sets(i, search.ceilings, bins, search._kth(), ties=q.ties != "any")
+            sets = 0 if ceiling == NEVER else partner_sets(i, search.ceilings, bins, search._kth(), ties=q.ties != "any", score=q.score)
             risks.append(exceed_prob(chance, sets))
         if all(r <= eps for r in risks):
             break

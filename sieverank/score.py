@@ -8,6 +8,7 @@ from collections.abc import Callable
 from dataclasses import dataclass, field
 from functools import reduce
 
+import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -54,3 +55,13 @@ class Score:
         if self.kind == "product":
             return math.prod(values)
         return min(values) if self.kind == "min" else max(values)
+
+    def array(self, values: list[np.ndarray]) -> np.ndarray:
+        """``value`` over arrays of like or stretchable shapes."""
+        if self.kind == "sum":
+            return reduce(operator.add, (v * w for v, w in zip(values, self.weights)) if self.weights else values)
+        if self.kind == "product":
+            return reduce(operator.mul, values)
+        if self.kind in ("min", "max"):
+            return reduce(np.minimum if self.kind == "min" else np.maximum, values)
+        return np.vectorize(lambda *x: self.on_values(list(x)), otypes=[float])(*values)

@@ -3,14 +3,15 @@
 from __future__ import annotations
 
 import math
-from dataclasses import dataclass
 
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .access import Bins
 from .constraints import Term
 from .model import RankJoinQuery, feasible, join_all
+from .score import Score
 
 
 def join_selectivity(sides: list[DataFrame]) -> float:
@@ -58,32 +59,24 @@ def exponential(aggregate: str, compare: str, bound: float, n: int, rate: float)
     return below if compare in ("<", "<=") else 1 - below
 
 
-@dataclass(frozen=True)
-class Histogram:
-    low: float
-    width: float
-    counts: np.ndarray
-
-    @property
-    def total(self) -> float:
-        return float(self.counts.sum())
-
-
-def value_histogram(side: DataFrame, column: str = "v", bins: int = 1024) -> Histogram:
+def value_histogram(side: DataFrame, column: str = "v", bins: int = 1024) -> Bins:
     """Equal-width counts of a column: one job for the range, one for the counts."""
     x = F.col(column).cast("double")
     low, high = side.agg(F.min(x), F.max(x)).first()
     if low is None:
-        return Histogram(0.0, 1.0, np.zeros(1))
+        return Bins(0.0, 1.0, np.zeros(1))
     width = (high - low) / bins or 1.0
     counts = np.zeros(bins)
     for r in side.where(F.col(column).isNotNull()).groupBy(F.least(F.floor((x - low) / width), F.lit(bins - 1)).alias("b")).count().collect():
         counts[int(r["b"])] += r["count"]
-    return Histogram(float(low), float(width), counts)
+    return Bins(float(low), float(width), counts)
+
 
+def empirical(term: Term, bins: list[Bins], careful: bool = False) -> float:
+    """From histograms of the attribute in each relation, taken as independent.
 
-def empirical(term: Term, bins: list[Histogram]) -> float:
-    """From histograms of the attribute in each relation, taken as independent."""
+    ``careful``: whatever part of a bin might satisfy the term counts whole.
+    """
     if any(not h.total for h in bins):
         return 0.0
     if term.aggregate == "SUM":
@@ -94,12 +87,20 @@ def empirical(term: Term, bins: list[Histogram]) -> float:
             np.add.at(to, ((np.arange(len(h.counts)) + 0.5) * h.width / width).astype(int), h.counts / h.total)
             dist, low = np.convolve(dist, to), low + h.low
         centre = low + (np.arange(len(dist)) + 0.5 * len(bins)) * width
-        met = centre <= term.bound if term.compare in ("<", "<=") else centre >= term.bound
-        return float(dist[met].sum())
+        slack = (len(bins) + 1) * width if careful else 0.0
+        up, down = centre - slack <= term.bound, centre + slack >= term.bound
+        met = up if term.compare in ("<", "<=") else down if term.compare in (">", ">=") else (up & down if careful else np.abs(centre - term.bound) <= width / 2)
+        return min(1.0, float(dist[met].sum()))
     below = []
     for h in bins:
-        part = np.clip((term.bound - h.low) / h.width - np.arange(len(h.counts)), 0, 1)
+        place = (term.bound - h.low) / h.width - np.arange(len(h.counts))
+        if careful:
+            part = place >= 0 if term.compare in ("<", "<=") else place >= 1
+        else:
+            part = np.clip(place, 0, 1)
         below.append(float((h.counts * part).sum() / h.total))
+    if term.compare == "=":
+        return 1.0 if careful else 0.0
     if term.aggregate == "MIN":
         out = 1 - math.prod(1 - b for b in below)
         return out if term.compare in ("<", "<=") else 1 - out
@@ -154,25 +155,62 @@ def normalise(aggregate: str, bound: float, low: float, high: float, carriers: i
     return (bound - (carriers * low if aggregate == "SUM" else low)) / (high - low)
 
 
-def partner_sets(i: int, ceilings: list[float], bins: list[Histogram], least: float, ties: bool = True) -> float:
+def stored_selectivity(q: RankJoinQuery) -> float:
+    """Share of all combinations that join and satisfy, from the relations' layouts alone.
+
+    Terms and join are taken as independent; a term that the stored counts
+    cannot say anything of (a predicate, an equality of extremes) counts as
+    always met, so the figure errs upwards.
+    """
+    spark = q.relations[0].df.sparkSession
+    layouts = [r.layout for r in q.relations]
+    share = 1.0
+    for t in q.terms:
+        have = [x.bins[t.attribute] for x in layouts if t.attribute in x.bins]
+        if t.where or t.shift or t.attribute is None or len(have) != sum(t.attribute in x.schema.names for x in layouts) or not have:
+            continue
+        share *= empirical(t, have, careful=True)
+    if q.on != "key":
+        return share
+    names = layouts[0].key
+    keys = [x.keys(spark).select(*(F.col(c).alias(n) for c, n in zip(x.key, names)), F.col("rows").alias(f"n{i}")) for i, x in enumerate(layouts)]
+    wide = keys[0]
+    for k in keys[1:]:
+        wide = wide.join(k, list(names))
+    product = F.lit(1.0)
+    for i in range(q.n):
+        product = product * F.col(f"n{i}")
+    joined = wide.agg(F.sum(product)).first()[0] or 0.0
+    return share * joined / max(1.0, math.prod(float(x.rows) for x in layouts))
+
+
+#: Most cells of a grid over several relations' values.
+_CELLS = 1 << 20
+
+
+def _coarse(h: Bins, bins: int) -> Bins:
+    """Neighbouring bins put together until there are at most ``bins``."""
+    step = -(-len(h.counts) // bins)
+    return Bins(h.low, h.width * step, np.add.reduceat(h.counts, np.arange(0, len(h.counts), step))) if step > 1 else h
+
+
+def partner_sets(i: int, ceilings: list[float], bins: list[Bins], least: float, ties: bool = True, score: Score | None = None) -> float:
     """Sets of one tuple from each other relation whose values, with relation i's ceiling, exceed ``least``.
 
-    Bins count whole and by their upper edge, so the number errs upwards.
+    ``bins``: values of each relation.  Bins count whole and by their upper
+    edge, which a monotone score cannot pass, so the number errs upwards.
     """
-    others = [h for j, h in enumerate(bins) if j != i]
-    need = least - ceilings[i]
-    if len(others) == 1:
-        h = others[0]
-        top = h.low + (np.arange(len(h.counts)) + 1) * h.width
-        return float(h.counts[top >= need if ties else top > need].sum())
-    width = max(h.width for h in others)
-    low, dist = 0.0, np.ones(1)
-    for h in others:
-        to = np.zeros(int(math.ceil(len(h.counts) * h.width / width)) + 2)
-        np.add.at(to, np.ceil((np.arange(len(h.counts)) + 1) * h.width / width).astype(int), h.counts)
-        dist, low = np.convolve(dist, to), low + h.low
-    top = low + np.arange(len(dist)) * width
-    return float(dist[top >= need if ties else top > need].sum())
+    score = score or Score()
+    n, others = len(bins), [j for j in range(len(bins)) if j != i]
+    each = max(2, int(_CELLS ** (1 / len(others)))) if others else 1
+    grid = {j: _coarse(bins[j], each) for j in others}
+    tops = dict(zip(others, np.meshgrid(*(grid[j].low + (np.arange(len(grid[j].counts)) + 1) * grid[j].width for j in others), indexing="ij", sparse=True)))
+    counts = 1.0
+    for part in np.meshgrid(*(grid[j].counts for j in others), indexing="ij", sparse=True):
+        counts = counts * part
+    reach = score.array([tops[j] if j in tops else np.float64(ceilings[i]) for j in range(n)])
+    reach = np.broadcast_to(reach, np.shape(counts))
+    return float(counts[reach >= least if ties else reach > least].sum())
 
 
 def exceed_prob(chance: float, sets: float) -> float:

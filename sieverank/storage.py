@@ -21,6 +21,8 @@ def shared_root(spark: SparkSession) -> str:
         found = spark.sparkContext._jsc.sc().getCheckpointDir()
         root = found.get() if found.isDefined() else None
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError(f"set {_KEY} to a folder that the driver and all executors share")
         root = "file://" + tempfile.mkdtemp(prefix="sieverank-")
         spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
@@ -36,11 +38,14 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     Cuts lineage in a way that survives lost executors, and lets a join see
     two plain shuffles so that adaptive execution may split skewed ones.
     """
-    spark = df.sparkSession
-    path = fresh_path(spark, label)
-    schema = df.schema
+    return written(df, label)[0]
+
+
+def written(df: DataFrame, label: str) -> tuple[DataFrame, str]:
+    """The same, and the path, for callers that delete the table when they are done with it."""
+    path = fresh_path(df.sparkSession, label)
     df.write.parquet(path)
-    return spark.read.schema(schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path), path
 
 
 def drop_path(spark: SparkSession, path: str) -> None:

@@ -2,6 +2,7 @@ import numpy as np
 import pytest
 
 from sieverank import selectivity as s
+from sieverank.access import Bins
 from sieverank.constraints import Term
 
 
@@ -22,7 +23,7 @@ def test_sum_at_least_is_mirrored_by_n_minus_bound():
 
 
 def test_empirical_matches_uniform():
-    h = s.Histogram(0.0, 0.001, np.ones(1000))
+    h = Bins(0.0, 0.001, np.ones(1000))
     assert s.empirical(Term("SUM", "a", "<=", 0.6), [h, h]) == pytest.approx(0.18, abs=2e-3)
     assert s.empirical(Term("MIN", "a", "<=", 0.3), [h, h]) == pytest.approx(0.51, abs=2e-3)
 
@@ -30,5 +31,5 @@ def test_empirical_matches_uniform():
 def test_risk():
     assert s.exceed_prob(1e-5, 0) == 0 and s.exceed_prob(1, 3) == 1
     assert s.exceed_prob(1e-12, 10) == pytest.approx(1e-11)
-    h = s.Histogram(0.0, 1.0, np.ones(10))
+    h = Bins(0.0, 1.0, np.ones(10))
     assert s.partner_sets(0, [5.0, 9.0], [h, h], 12.0) == 4  # bins whose upper edge is 7 or more
