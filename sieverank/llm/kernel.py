@@ -8,6 +8,8 @@ or by the longest single text.  Words are maximal runs of bytes other than
 
 from __future__ import annotations
 
+import ctypes
+import functools
 from collections.abc import Iterator
 
 import numpy as np
@@ -15,6 +17,8 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 SLICE_BYTES = 4 << 20
+#: Bytes of text that are hashed at once.
+_HASH_BYTES = 1 << 19
 
 IS_SPACE = np.zeros(256, dtype=bool)
 IS_SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
@@ -56,6 +60,11 @@ class _Powers:
                 setattr(self, name, np.cumprod(steps, dtype=np.uint64))
         return self.up[: n + 1], self.down[: n + 1]
 
+    def shrink(self, n: int) -> None:
+        """Forget what only a very long span needed."""
+        if len(self.up) > 4 * n:
+            self.up, self.down = self.up[: n + 1].copy(), self.down[: n + 1].copy()
+
 
 _powers = _Powers()
 
@@ -84,7 +93,22 @@ def slices(batches: Iterator[pa.RecordBatch], column: str = "text", limit: int =
             to = max(at + 1, int(np.searchsorted(off, off[at] + limit, side="right")) - 1)
             yield batch.slice(at, to - at)
             at = to
+    give_back()
+
+
+@functools.cache
+def _trim():
+    """The C library's way to return freed memory, where it has one."""
+    try:
+        return ctypes.CDLL(None).malloc_trim
+    except (OSError, AttributeError):
+        return lambda _: None
+
+
+def give_back() -> None:
+    """Return what this worker freed to the system: it may wait long for its next task."""
     pa.default_memory_pool().release_unused()
+    _trim()(0)
 
 
 def lower_ascii(data: np.ndarray) -> np.ndarray:
@@ -112,10 +136,7 @@ class Words:
 
     def hashes(self) -> np.ndarray:
         """64-bit hash of each word's bytes."""
-        up, down = _powers.upto(len(self.data))
-        sums = np.zeros(len(self.data) + 1, dtype=np.uint64)
-        np.cumsum(_BYTE_VALUE[self.data] * up[:-1], out=sums[1:])
-        return mix((sums[self.end] - sums[self.start]) * down[self.start] + (self.end - self.start).astype(np.uint64))
+        return span_hashes(self.data, self.start, self.end)
 
     def grams(self, hashes: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
         """Hashes of all ``n``-word windows, and the index of each one's first word."""
@@ -137,13 +158,24 @@ class Words:
         return mix(acc), rows
 
 
-def run_hashes(data: np.ndarray, off: np.ndarray) -> np.ndarray:
-    """64-bit hash of the bytes between each two neighbouring offsets."""
-    up, down = _powers.upto(len(data))
-    sums = np.zeros(len(data) + 1, dtype=np.uint64)
-    np.cumsum(_BYTE_VALUE[data] * up[:-1], out=sums[1:])
-    start, end = off[:-1], off[1:]
-    return mix((sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64))
+def span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64-bit hash of the bytes of each span; spans ascend and do not overlap.
+
+    Sums of powers are taken over half a megabyte at a time, or one longer span.
+    """
+    out, i = np.empty(len(start), dtype=np.uint64), 0
+    while i < len(start):
+        base = start[i]
+        j = max(i + 1, int(np.searchsorted(end, base + _HASH_BYTES, side="right")))
+        part = data[base : end[j - 1]]
+        up, down = _powers.upto(len(part))
+        sums = np.zeros(len(part) + 1, dtype=np.uint64)
+        np.cumsum(_BYTE_VALUE[part] * up[:-1], out=sums[1:])
+        first, last = start[i:j] - base, end[i:j] - base
+        out[i:j] = mix((sums[last] - sums[first]) * down[first] + (last - first).astype(np.uint64))
+        i = j
+    _powers.shrink(_HASH_BYTES)
+    return out
 
 
 def distinct(values: np.ndarray) -> np.ndarray:

@@ -21,7 +21,7 @@ from . import kernel
 #: Characters outside 0x20 and 0x09-0x0D that count as white space somewhere.
 ODD_SPACE = "[\\x1c-\\x1f\\x{85}\\x{a0}\\x{1680}\\x{180e}\\x{2000}-\\x{200b}\\x{2028}\\x{2029}\\x{202f}\\x{205f}\\x{3000}\\x{feff}]"
 
-SLICE_BYTES = 8 << 20
+SLICE_BYTES = 4 << 20
 
 
 def irregular(column: pa.Array, added: Iterable[str]) -> np.ndarray:
@@ -165,7 +165,7 @@ class Memo:
     def distinct(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Ids of distinct pieces end to end, and the number of ids of each."""
         data, off = kernel.utf8(words)
-        hashes = kernel.run_hashes(data, off) | np.uint64(1)
+        hashes = kernel.span_hashes(data, off[:-1], off[1:]) | np.uint64(1)
         at = self.young.find(hashes, data, off)
         parts = [(np.flatnonzero(at >= 0), *self.young.runs(at[at >= 0]))]
         missing = np.flatnonzero(at < 0)

@@ -70,7 +70,7 @@ class Rules:
 
 #: Registers of the counter of distinct grams; groups of neighbouring buckets;
 #: most entries of a packed run; entries that a task holds before it emits them.
-REGISTER_BITS, GROUPS, RUN, HELD = 12, 256, 1024, 1 << 22
+REGISTER_BITS, GROUPS, RUN, HELD = 12, 256, 1024, 1 << 20
 
 
 def _grams(words: kernel.Words, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
