@@ -15,6 +15,14 @@ def op1_tool_call_linking(spark: SparkSession, sf_dir: str) -> DataFrame:
     return linked_turns(_table(spark, sf_dir, "conversations"))
 
 
+def tool_results_without_call(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What ``op1_tool_call_linking`` leaves out: answers to turns that are not the user's."""
+    from .tool_calls import orphan_results, turns_as_calls
+
+    calls, results, _ = turns_as_calls(_table(spark, sf_dir, "conversations"))
+    return orphan_results(calls, results).select("conv_id", "call_id", "turn")
+
+
 def op2_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .store import fresh_path
     from .warc import read_archives, write_archives
@@ -80,7 +88,7 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {k: f for k, f in globals().items() if k.startswith("op") and callable(f)}
+    return {k: f for k, f in globals().items() if k.startswith(("op", "tool_")) and callable(f)}
 
 
 def oracle_sql() -> dict[str, str]:
@@ -88,6 +96,7 @@ def oracle_sql() -> dict[str, str]:
 
     return {
         "op1_tool_call_linking": tool_calls.ORACLE,
+        "tool_results_without_call": tool_calls.ORPHANS,
         "op2_warc_round_trip": warc.ORACLE,
         "op8_secret_scan": secrets.ORACLE,
         "op10_line_dedup": line_dedup.ORACLE,

@@ -8,9 +8,13 @@ assigned by repeated joins without a bound on their number: rounds place calls
 whose dependencies are placed, and between rounds calls with one open
 dependency are put behind the end of their chain by pointer doubling.  A chain
 of n calls takes about log2(n) joins; only calls that keep several open
-dependencies on each other cost rounds in proportion to their depth.  Arguments are JSON objects, checked against a
-table of parameter schemas, and each linked call is written as canonical JSON:
-keys in code point order, no spaces, strings escaped as JSON asks.
+dependencies on each other cost rounds in proportion to their depth.
+
+Arguments are parsed once into a variant, which keeps JSON's types, and checked
+against schemas of parameters, nested ones too.  Each linked call is written as
+canonical JSON: keys sorted at every depth by UTF-16 units, no spaces, no
+needless escapes, numbers without needless zeros (those with an exponent, or of
+over 38 digits, as doubles).
 
 All of it is DataFrame expressions, one row per call; a conversation is never
 gathered into one row or task, so one that holds a third of all rows is no
@@ -20,12 +24,15 @@ Defined cases: a call without result is ``unanswered``; a result without call
 is left out of the links and counted by ``orphan_results``; of repeated calls
 or results with one identifier the one of the least turn (then text) counts;
 rows with a null conversation or identifier are left out; arguments that are
-null or no JSON object are invalid; a dependency on an unknown call is ignored;
+null, no JSON object, repeat a key at any depth, go on after the object, or hold
+a number beyond a double's range are invalid and written as null; a dependency on an unknown call is ignored;
 calls on a cycle, or behind one, keep a null level and come last.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -39,7 +46,7 @@ def quoted(text: Column) -> Column:
         out = F.replace(out, F.lit(char), F.lit(short))
     for k in range(32):
         if chr(k) not in "\b\f\n\r\t":
-            out = F.replace(out, F.lit(chr(k)), F.lit(f"\\u{k:04x}"))
+            out = F.replace(out, F.lit(chr(k)), F.lit(f"\\u{k:04X}"))
     return F.concat(F.lit('"'), out, F.lit('"'))
 
 
@@ -125,43 +132,84 @@ def levels(calls: DataFrame, needs: DataFrame) -> DataFrame:
     return calls.select(*_KEY).join(found, _KEY, "left")
 
 
-def schema_faults(arguments: Column, schema: list[dict]) -> Column:
-    """Array of what is wrong with a JSON object, by a list of parameters.
+def _infinities(text: Column) -> Column:
+    return F.char_length(text) - F.char_length(F.replace(text, F.lit('Infinity"'), F.lit("")))
+
+
+def parsed(text: Column) -> Column:
+    """The one JSON value that ``text`` is, as a variant; null where it is none, repeats a key, or goes on after it.
+
+    A parser stops behind the first value.  Text that goes on can still close
+    an array, or an object, put around it, but not the one and the other.
+    Numbers that no double holds come back as infinities and make it null too.
+    """
+    row = F.try_parse_json(F.concat(F.lit("["), text, F.lit("]")))
+    box = F.try_parse_json(F.concat(F.lit('{"v":'), text, F.lit("}")))
+    single = F.try_variant_get(row, "$[0]", "variant").isNotNull() & F.try_variant_get(row, "$[1]", "variant").isNull()
+    held = F.when(single, F.try_variant_get(box, "$.v", "variant"))
+    return F.when(_infinities(F.to_json(held)) <= _infinities(text), held)
+
+
+def _kind(value: Column) -> Column:
+    return F.schema_of_variant(value)
+
+
+def _members(value: Column) -> Column:
+    return F.try_variant_get(value, "$", "map<string,variant>")
+
 
-    A parameter is {name, type (string, integer, number, boolean), required,
-    min_length, minimum, enum}; names outside the list are faults as well.
+def _is(value: Column, kind: str) -> Column:
+    own = _kind(value)
+    if kind == "string":
+        return own == "STRING"
+    if kind == "boolean":
+        return own == "BOOLEAN"
+    if kind == "array":
+        return own.startswith("ARRAY")
+    if kind == "object":
+        return own.startswith("OBJECT")
+    if kind == "number":
+        return own.isin("BIGINT", "DOUBLE") | own.startswith("DECIMAL")
+    if kind == "integer":
+        return (own == "BIGINT") | own.rlike("^DECIMAL[(][0-9]+,0[)]$") | F.coalesce((own == "DOUBLE") & (F.try_variant_get(value, "$", "double") % 1 == 0), F.lit(False))
+    raise ValueError(f"no such type of parameter: {kind}")
+
+
+def _is_no(kind: str) -> Callable[[Column], Column]:
+    return lambda value: F.coalesce(~_is(value, kind), F.lit(True))
+
+
+def schema_faults(value: Column, schema: list[dict], path: str = "") -> Column:
+    """Array of what is wrong with a JSON object (a variant), by a list of parameters.
+
+    A parameter is {name, type (string, integer, number, boolean, array,
+    object), required, min_length, minimum, enum, items (a type), properties (a
+    list of parameters)}; names outside the list are faults as well.  JSON null
+    is of no type.  A number without a fraction is an integer, as 1.0 is.
     """
-    parsed = F.from_json(arguments, "map<string,string>")
-    value = lambda p: parsed[p["name"]]
-    shapes = {"integer": "^-?(0|[1-9][0-9]*)$", "number": "^-?(0|[1-9][0-9]*)(\\.[0-9]+)?([eE][+-]?[0-9]+)?$", "boolean": "^(true|false)$"}
-    faults = [F.when(parsed.isNull(), F.lit("not an object"))]
+    inside = _members(value)
+    faults = [F.array(F.when(F.coalesce(~_is(value, "object"), F.lit(True)), F.lit(f"{path or 'arguments'} not an object")))]
     for p in schema:
-        name, kind = p["name"], p["type"]
+        name, kind, own = path + p["name"], p["type"], inside[p["name"]]
+        there = F.map_contains_key(inside, F.lit(p["name"]))
+        found = [F.when(there & ~_is(own, kind), F.lit(f"{name} is no {kind}"))]
         if p.get("required"):
-            faults.append(F.when(parsed.isNotNull() & value(p).isNull(), F.lit(f"{name} missing")))
-        if kind in shapes:
-            faults.append(F.when(~value(p).rlike(shapes[kind]), F.lit(f"{name} is no {kind}")))
+            found.append(F.when(~there, F.lit(f"{name} missing")))
         if "min_length" in p:
-            faults.append(F.when(F.char_length(value(p)) < p["min_length"], F.lit(f"{name} too short")))
+            found.append(F.when(_is(own, "string") & (F.char_length(F.try_variant_get(own, "$", "string")) < p["min_length"]), F.lit(f"{name} too short")))
         if "minimum" in p:
-            faults.append(F.when(value(p).try_cast("double") < p["minimum"], F.lit(f"{name} too small")))
+            found.append(F.when(_is(own, "number") & (F.try_variant_get(own, "$", "double") < p["minimum"]), F.lit(f"{name} too small")))
         if "enum" in p:
-            faults.append(F.when(~value(p).isin(p["enum"]), F.lit(f"{name} not allowed")))
-    unknown = F.array_except(F.map_keys(parsed), F.array(*(F.lit(p["name"]) for p in schema)))
-    faults.append(F.when(F.size(unknown) > 0, F.lit("unknown parameter")))
-    return F.array_compact(F.array(*faults))
-
-
-def canonical_object(arguments: Column, kinds: dict[str, str]) -> Column:
-    """The flat JSON object again, keys sorted, strings by ``kinds`` quoted."""
-    entries = F.array_sort(F.map_entries(F.from_json(arguments, "map<string,string>")))
-    texts = [k for k, kind in kinds.items() if kind == "string"]
-
-    def entry(e: Column) -> Column:
-        plain = F.lit(False) if len(texts) == len(kinds) else ~e["key"].isin(texts)
-        return F.concat(quoted(e["key"]), F.lit(":"), F.when(e["value"].isNull(), F.lit("null")).when(plain, e["value"]).otherwise(quoted(e["value"])))
-
-    return F.concat(F.lit("{"), F.array_join(F.transform(entries, entry), ","), F.lit("}"))
+            found.append(F.when(there & ~F.coalesce(F.try_variant_get(own, "$", "string").isin(p["enum"]), F.lit(False)), F.lit(f"{name} not allowed")))
+        if "items" in p:
+            wrong = F.exists(F.try_variant_get(own, "$", "array<variant>"), _is_no(p["items"]))
+            found.append(F.when(wrong, F.lit(f"{name} has an item that is no {p['items']}")))
+        faults.append(F.array(*found))
+        if kind == "object" and "properties" in p:
+            faults.append(F.when(there & _is(own, "object"), schema_faults(own, p["properties"], f"{name}.")))
+    unknown = F.array_except(F.map_keys(inside), F.array(*(F.lit(p["name"]) for p in schema)) if schema else F.array().cast("array<string>"))
+    faults.append(F.array(F.when(F.size(unknown) > 0, F.lit(f"{path}unknown parameter"))))
+    return F.array_compact(F.flatten(F.array_compact(F.array(*faults))))
 
 
 def link(calls: DataFrame, results: DataFrame, needs: DataFrame, schemas: dict[str, list[dict]]) -> DataFrame:
@@ -176,14 +224,13 @@ def link(calls: DataFrame, results: DataFrame, needs: DataFrame, schemas: dict[s
     results = materialise(results.withColumn("answered", F.lit(True)), "results")
     placed = materialise(levels(calls, needs), "placed")
     joined = calls.join(results, key, "left").join(placed, key)
-    faults = canonical = None
+    joined = joined.withColumn("value", parsed(F.col("arguments")))
+    faults = None
     for name, schema in schemas.items():
-        here = F.col("name") == name
-        found, text = schema_faults(F.col("arguments"), schema), canonical_object(F.col("arguments"), {p["name"]: p["type"] for p in schema})
-        faults = F.when(here, found) if faults is None else faults.when(here, found)
-        canonical = F.when(here, text) if canonical is None else canonical.when(here, text)
-    faults = F.array(F.lit("unknown tool")) if faults is None else faults.otherwise(F.array(F.lit("unknown tool")))
-    out = joined.withColumns({"faults": faults, "object": F.lit(None).cast("string") if canonical is None else canonical})
+        found = schema_faults(F.col("value"), schema)
+        faults = F.when(F.col("name") == name, found) if faults is None else faults.when(F.col("name") == name, found)
+    strange = F.array(F.lit("unknown tool"))
+    out = joined.withColumns({"faults": strange if faults is None else faults.otherwise(strange), "object": F.when(_is(F.col("value"), "object"), F.to_json("value"))})
     part = lambda name, value: F.concat(F.lit(f'"{name}":'), F.coalesce(value, F.lit("null")))
     text = F.concat(
         F.lit("{"),
@@ -239,7 +286,13 @@ lv(conv_id, turn, level) as (
 select u.conv_id, 'turn-' || u.turn as call_id, u.turn, lv.level,
   case when a.turn is null then 'unanswered' else 'answered' end as status, a.turn as result_turn,
   coalesce(length(u.text), 0) > 0 as valid,
-  case when u.text is null then 'prompt missing' when length(u.text) = 0 then 'prompt too short' else '' end as faults,
+  case when u.text is null then 'prompt is no string' when length(u.text) = 0 then 'prompt too short' else '' end as faults,
   '{{"arguments":{{"prompt":' || coalesce({_Q.format(x="u.text")}, 'null') || ',"turn":' || u.turn || '}},"id":"turn-' || u.turn || '","name":"respond","result":' || coalesce({_Q.format(x="a.text")}, 'null') || '}}' as canonical
 from u join lv using (conv_id, turn) left join a on a.conv_id = u.conv_id and a.turn = u.turn + 1
 """
+
+ORPHANS = """
+select conv_id, 'turn-' || (turn - 1) as call_id, turn from conversations a
+where role = 'assistant' and conv_id is not null and turn is not null
+  and not exists (select 1 from conversations u where u.role = 'user' and u.conv_id = a.conv_id and u.turn = a.turn - 1)
+"""
