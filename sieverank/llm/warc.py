@@ -8,9 +8,10 @@ of its own.  A task rolls over to a new archive at ``archive_bytes`` and names
 its files by task attempt, so an attempt that is lost leaves files behind that
 no manifest names.
 
-Reading: an archive is read from front to back in chunks.  Each member is
-inflated as its bytes arrive; header lines are framed by the blank line, the
-block by Content-Length, and both must end with the member.  Block and payload
+Reading: every archive is a task's, read from front to back in chunks.  Each
+member is inflated as its bytes arrive, a bounded step at a time; header lines
+are framed by the blank line, the block by Content-Length, and both must end
+with the member.  Memory is bounded by the largest record.  Block and payload
 digests are recomputed and compared; a difference or a torn archive is an
 error, never a skipped record.
 
@@ -25,7 +26,7 @@ from __future__ import annotations
 import base64
 import hashlib
 import zlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
 from pyspark import TaskContext
@@ -39,7 +40,8 @@ from .store import materialise
 
 VERSION = b"WARC/1.1"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
-_CHUNK = 1 << 20
+#: Most bytes that are read, or inflated, at once; and those that are fed to the inflater.
+_CHUNK, _STEP = 1 << 20, 1 << 14
 
 
 def _sha1(data: bytes) -> str:
@@ -77,27 +79,34 @@ def _gzip(data: bytes, level: int) -> bytes:
     return packer.compress(data) + packer.flush()
 
 
-def _members(chunks: Iterator[bytes]) -> Iterator[bytes]:
-    """Inflated gzip members, one after the other."""
-    inflater, out, fed = zlib.decompressobj(31), [], False
+def _inflated(chunks: Iterable[bytes]) -> Iterator[tuple[bytes, bool]]:
+    """Inflated bytes of gzip members, a megabyte at most at a time, and whether a member ends behind them.
+
+    Input goes in by small steps, since what a member leaves of a step is copied.
+    """
+    inflater = None
     for chunk in chunks:
-        while chunk:
-            fed = True
-            out.append(inflater.decompress(chunk))
-            chunk = b""
+        at, view = 0, memoryview(chunk)
+        while at < len(view):
+            inflater = inflater or zlib.decompressobj(31)
+            step = view[at : at + _STEP]
+            data = inflater.decompress(step, _CHUNK)
+            while len(data) == _CHUNK or inflater.unconsumed_tail and not inflater.eof:
+                yield data, False
+                data = inflater.decompress(inflater.unconsumed_tail, _CHUNK)
+            yield data, inflater.eof
+            at += len(step)
             if inflater.eof:
-                chunk = inflater.unused_data
-                yield b"".join(out)
-                inflater, out, fed = zlib.decompressobj(31), [], False
-    if fed:
+                at -= len(inflater.unused_data)
+                inflater = None
+    if inflater is not None:
         raise ValueError("the archive ends inside a member")
 
 
-def parse(member: bytes) -> tuple[dict[str, str], bytes]:
-    """Headers (names in lower case) and block of a record, framing and digests checked."""
-    head, blank, rest = member.partition(b"\r\n\r\n")
+def _headers(head: bytes) -> dict[str, str]:
+    """Header lines by name, in lower case."""
     version, *lines = head.split(b"\r\n")
-    if not blank or not version.startswith(b"WARC/1."):
+    if not version.startswith(b"WARC/1."):
         raise ValueError("not a WARC record")
     headers = {}
     for line in lines:
@@ -105,20 +114,41 @@ def parse(member: bytes) -> tuple[dict[str, str], bytes]:
         if not colon:
             raise ValueError("a header line without a colon")
         headers[name.strip().lower()] = value.strip()
-    size = int(headers["content-length"])
-    block = rest[:size]
-    if len(block) != size or rest[size:] != b"\r\n\r\n":
-        raise ValueError("the block does not end where Content-Length says")
-    if headers.get("warc-block-digest", _sha1(block)) != _sha1(block):
-        raise ValueError("the block differs from its digest")
-    return headers, block
+    return headers
+
+
+def framed(inflated: Iterable[tuple[bytes, bool]]) -> Iterator[tuple[dict[str, str], bytes]]:
+    """Headers and block of each record, one to a member, framed as the bytes arrive.
+
+    A record that outgrows its frame is refused before the rest is inflated.
+    """
+    held, headers, upto = bytearray(), None, 0
+    for data, ends in inflated:
+        held += data
+        if headers is None:
+            at = held.find(b"\r\n\r\n")
+            if at >= 0:
+                headers = _headers(bytes(held[:at]))
+                del held[: at + 4]
+                upto = int(headers["content-length"])
+            elif ends or len(held) > _CHUNK:
+                raise ValueError("not a WARC record")
+        if headers is not None and len(held) > upto + 4:
+            raise ValueError("the block does not end where Content-Length says")
+        if ends:
+            if held[upto:] != b"\r\n\r\n":
+                raise ValueError("the block does not end where Content-Length says")
+            block = bytes(held[:upto])
+            if headers.get("warc-block-digest", _sha1(block)) != _sha1(block):
+                raise ValueError("the block differs from its digest")
+            yield headers, block
+            held, headers = bytearray(), None
 
 
 def read_records(uri: str) -> Iterator[tuple[dict[str, str], bytes]]:
     """Headers and payload of each record of an archive; payload of a revisit is empty."""
     with stream(uri) as f:
-        for member in _members(iter(lambda: f.read(_CHUNK), b"")):
-            headers, block = parse(member)
+        for headers, block in framed(_inflated(iter(lambda: f.read(_CHUNK), b""))):
             payload = block.partition(b"\r\n\r\n")[2]
             if headers["warc-type"] == "response" and headers.get("warc-payload-digest", _sha1(payload)) != _sha1(payload):
                 raise ValueError("the payload differs from its digest")
@@ -187,7 +217,8 @@ def _batch(rows: list[tuple], names: list[str]) -> pa.RecordBatch:
 def read_archives(archives: DataFrame) -> DataFrame:
     """One row per record of the archives that ``archives`` lists by ``path``."""
     ship(archives.sparkSession)
-    return archives.select("path").repartition("path").mapInArrow(_reader, _READ)
+    # a task for each archive: a manifest is too small for its size to tell
+    return archives.select("path").repartitionByRange(max(1, archives.count()), "path").mapInArrow(_reader, _READ)
 
 
 ORACLE = """
