@@ -24,7 +24,6 @@ from __future__ import annotations
 
 import heapq
 import math
-from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
@@ -35,7 +34,7 @@ from pyspark.sql import functions as F
 from ..cluster import ship
 from . import kernel
 
-MIN_MATCH, COVERAGE, BLOCK_BYTES = 5, 0.5, 32 << 20
+MIN_MATCH, COVERAGE, BLOCK_BYTES = 5, 0.5, 8 << 20
 
 
 def _sequences(column: pa.Array) -> tuple[kernel.Words, np.ndarray]:
@@ -45,20 +44,25 @@ def _sequences(column: pa.Array) -> tuple[kernel.Words, np.ndarray]:
 
 
 class SeedIndex:
-    """Benchmark items as hashed word sequences, found by their seeds."""
+    """Benchmark items as hashed word sequences, found by their seeds.
+
+    Flat arrays: some forty bytes a word, which is what a worker holds of it.
+    """
 
     def __init__(self, ids: list[int], texts: list[str | None], min_match: int):
-        words, hashes = _sequences(pa.array(texts, pa.string()))
-        self.ids, self.min_match, self.items = ids, min_match, [hashes[a:b] for a, b in zip(words.first, words.first[1:])]
-        self.where: dict[int, dict[int, list[tuple[int, int]]]] = {}
-        for n in {min(min_match, len(x)) for x in self.items} - {0}:
-            seeds = defaultdict(list)
-            for seed, at in zip(*(x.tolist() for x in words.grams(hashes, n))):
-                item = int(words.row[at])
-                if min(min_match, len(self.items[item])) == n:
-                    seeds[seed].append((item, at - int(words.first[item])))
-            self.where[n] = dict(seeds)
-        self.filters = {n: self._filter(np.array(list(seeds), dtype=np.uint64)) for n, seeds in self.where.items()}
+        words, self.words = _sequences(pa.array(texts, pa.string()))
+        self.ids, self.min_match, self.first = ids, min_match, words.first
+        size = words.count.astype(np.int64)
+        self.size = size
+        wanted = np.minimum(size, min_match)
+        self.seeds: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]] = {}
+        for n in np.unique(wanted[wanted > 0]).tolist():
+            grams, at = words.grams(self.words, n)
+            own = wanted[words.row[at]] == n
+            grams, at = grams[own], at[own]
+            order = np.argsort(grams, kind="stable")
+            self.seeds[n] = grams[order], words.row[at][order].astype(np.int32), at[order]
+        self.filters = {n: self._filter(grams) for n, (grams, _, _) in self.seeds.items()}
 
     @staticmethod
     def _filter(seeds: np.ndarray) -> np.ndarray:
@@ -66,54 +70,74 @@ class SeedIndex:
         table[(seeds & np.uint64(len(table) - 1)).astype(np.int64)] = True
         return table
 
+    def _meetings(self, n: int, words: kernel.Words, hashes: np.ndarray) -> np.ndarray:
+        """Rows (text row, item, diagonal, word of the item, word of the text) of all equal runs of ``n`` words, in that order."""
+        seeds, item, at = self.seeds[n]
+        grams, place = words.grams(hashes, n)
+        table = self.filters[n]
+        near = np.flatnonzero(table[(grams & np.uint64(len(table) - 1)).astype(np.int64)])
+        low, high = (np.searchsorted(seeds, grams[near], side=x) for x in ("left", "right"))
+        picks, sizes = kernel.spans(np.arange(len(seeds)), low, high)
+        place = np.repeat(place[near], sizes)
+        sure = np.ones(len(picks), dtype=bool)
+        for j in range(n):  # equal hashes of windows are not taken on trust
+            sure &= self.words[at[picks] + j] == hashes[place + j]
+        picks, place = picks[sure], place[sure]
+        row, items = words.row[place], item[picks].astype(np.int64)
+        i, j = at[picks] - self.first[items], place - words.first[row]
+        order = np.lexsort((i, j - i, items, row))
+        return np.stack([row, items, j - i, i, j])[:, order]
+
     def leaks(self, column: pa.Array) -> Iterator[tuple[int, int, int, int]]:
         """(row, item, tiles, covered words) for each row and item sharing a seed."""
         words, hashes = _sequences(column)
-        pairs: dict[tuple[int, int], list[tuple[int, int]]] = defaultdict(list)
-        for n, seeds in self.where.items():
-            grams, at = words.grams(hashes, n)
-            table = self.filters[n]
-            near = np.flatnonzero(table[(grams & np.uint64(len(table) - 1)).astype(np.int64)])
-            for seed, place in zip(grams[near].tolist(), at[near].tolist()):
-                for item, offset in seeds.get(seed, ()):
-                    row = int(words.row[place])
-                    pairs[row, item].append((offset, place - int(words.first[row])))
-        for (row, item), found in sorted(pairs.items()):
-            own = hashes[words.first[row] : words.first[row + 1]]
-            n = min(self.min_match, len(self.items[item]))
-            sure = [(i, j) for i, j in found if np.array_equal(self.items[item][i : i + n], own[j : j + n])]
-            yield row, item, *tile(sure, len(self.items[item]), n)
-
-
-def tile(seeds: list[tuple[int, int]], item_words: int, n: int) -> tuple[int, int]:
-    """Number of tiles and item words covered, given all seeds of ``n`` words."""
-    lines = defaultdict(list)
-    for i, j in seeds:
-        lines[j - i].append(i)
-    race = []
-    for shift, starts in lines.items():
-        starts.sort()
-        head = last = starts[0]
-        for i in [*starts[1:], None]:
-            if i is None or i > last + 1:
-                race.append((-(last + n - head), head, head + shift))
-                head = i
-            last = i
-    heapq.heapify(race)
+        out = []
+        for n in self.seeds:
+            row, item, shift, i, j = self._meetings(n, words, hashes)
+            if not len(row):
+                continue
+            starts = np.ones(len(row), dtype=bool)
+            starts[1:] = (row[1:] != row[:-1]) | (item[1:] != item[:-1]) | (shift[1:] != shift[:-1]) | (i[1:] != i[:-1] + 1)
+            head = np.flatnonzero(starts)
+            length = np.diff(np.append(head, len(row))) + n - 1
+            row, item, i, j = (x[head] for x in (row, item, i, j))
+            new = np.ones(len(row), dtype=bool)
+            new[1:] = (row[1:] != row[:-1]) | (item[1:] != item[:-1])
+            bounds = [*np.flatnonzero(new).tolist(), len(row)]
+            for a, b in zip(bounds, bounds[1:]):
+                out.append((int(row[a]), int(item[a]), *tile(length[a:b], i[a:b], j[a:b], int(self.size[item[a]]), n)))
+        yield from sorted(out)
+
+
+def tile(length: np.ndarray, i: np.ndarray, j: np.ndarray, item_words: int, n: int) -> tuple[int, int]:
+    """Number of tiles and item words covered, given all maximal matches: their lengths and starts on both sides.
+
+    Tiles take no more words of the text than the item has, and so stand in
+    the way of twice as many starts at most.  Of matches of one length and one
+    place in the item, those behind the first ``2 * item_words + 1`` are never
+    needed: an earlier one is still free.
+    """
+    order = np.lexsort((j, i, -length))
+    length, i, j = length[order], i[order], j[order]
+    head = np.ones(len(order), dtype=bool)
+    head[1:] = (length[1:] != length[:-1]) | (i[1:] != i[:-1])
+    at = np.arange(len(order))
+    early = at - np.maximum.accumulate(np.where(head, at, 0)) <= 2 * item_words
+    race = list(zip((-length[early]).tolist(), i[early].tolist(), j[early].tolist()))  # sorted, and so a heap
     marked_item, marked_text, tiles = np.zeros(item_words, dtype=bool), set(), 0
     while race:
-        size, i, j = heapq.heappop(race)
-        free = [k for k in range(-size) if not marked_item[i + k] and j + k not in marked_text]
+        size, a, b = heapq.heappop(race)
+        free = [k for k in range(-size) if not marked_item[a + k] and b + k not in marked_text]
         if len(free) == -size:
-            marked_item[i : i - size] = True
-            marked_text.update(range(j, j - size))
+            marked_item[a : a - size] = True
+            marked_text.update(range(b, b - size))
             tiles += 1
             continue
         run: list[int] = []
         for k in [*free, None]:
             if run and (k is None or k > run[-1] + 1):
                 if len(run) >= n:
-                    heapq.heappush(race, (-len(run), i + run[0], j + run[0]))
+                    heapq.heappush(race, (-len(run), a + run[0], b + run[0]))
                 run = []
             if k is not None:
                 run.append(k)
@@ -138,7 +162,7 @@ def _finder(index, coverage: float):
     def run(batches):
         known = index.value
         for part in kernel.slices(batches):
-            rows = [(r, known.ids[i], t, c, len(known.items[i])) for r, i, t, c in known.leaks(part.column("text")) if c >= coverage * len(known.items[i])]
+            rows = [(r, known.ids[i], t, c, int(known.size[i])) for r, i, t, c in known.leaks(part.column("text")) if c >= coverage * int(known.size[i])]
             picks = pa.array([x[0] for x in rows], pa.int64())
             columns = [pa.array([x[k] for x in rows], pa.int64()) for k in range(1, 5)]
             yield pa.RecordBatch.from_arrays(
@@ -153,7 +177,7 @@ def _cleaner(index, coverage: float):
     def run(batches):
         known = index.value
         for part in kernel.slices(batches):
-            leaked = {r for r, i, _, c in known.leaks(part.column("text")) if c >= coverage * len(known.items[i])}
+            leaked = {r for r, i, _, c in known.leaks(part.column("text")) if c >= coverage * int(known.size[i])}
             yield part.filter(pa.array([r not in leaked for r in range(part.num_rows)], pa.bool_()))
 
     return run
