@@ -14,9 +14,10 @@ back after it.  Two lines within one edit share the key of the segment that
 holds the edit; when segments are single characters the keys are exactly the
 hashed deletion variants (a shorter line being a variant itself), and any two
 lines that share one are within one edit.  So the neighbourhood is emitted in
-three refinements, each only for lines that shared a key in the one before:
-halves for every distinct line, sixteenths, then single characters inside the
-sixteenth that holds the edit.  Groups need their earliest line only, so a
+refinements, each only for lines that shared a key in the one before: halves
+for every distinct line, sixteenths, sixteenths of these as long as they have
+more than sixteen characters, then single characters inside the stretch that
+holds the edit.  A line of m characters costs 16 m a refinement, log m of them.  Groups need their earliest line only, so a
 group of any size costs one aggregate and no pairs; the edit distance of each
 line and its group's earliest is verified before it counts.  Joins with whole
 tables are merge joins at every size, so that plans do not change with it.
@@ -32,7 +33,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .store import materialise
+from .store import materialise, unused_names
 
 MIN_CHARS = 16
 _FINE = 16
@@ -90,6 +91,16 @@ def dropped_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     return hit.select(*_PLACE, F.when(F.col("edited"), "near").otherwise("exact").alias("kind"), F.col("kept.did").alias("kept_did"), F.col("kept.line_no").alias("kept_line_no"))
 
 
+def _narrower(level: DataFrame) -> DataFrame:
+    """Each stretch ``inner`` of a line cut into sixteenths, with a key for all that lies outside each."""
+    width = F.col("width")
+    rows = level.withColumn("j", F.explode(F.sequence(F.lit(0), F.lit(_FINE - 1))))
+    low, high = _bound(F.col("j"), width, _FINE), _bound(F.col("j") + 1, width, _FINE)
+    inner = F.substr("inner", low + 1, F.char_length("inner") - low - (width - high))
+    key = F.xxhash64("key", "j", F.left("inner", low), F.right("inner", width - high))
+    return rows.where(high > low).select("h1", "h2", *_PLACE, (high - low).alias("width"), inner.alias("inner"), key.alias("key"))
+
+
 def _near(docs: DataFrame, likely: DataFrame) -> DataFrame:
     """(h1, h2, lead): lines with an earlier one within one edit, and the earliest."""
     wanted = likely.groupBy("did", "th").agg(F.collect_list(F.struct("line_no", "h1", "h2")).alias("wanted"))
@@ -99,11 +110,14 @@ def _near(docs: DataFrame, likely: DataFrame) -> DataFrame:
     texts = materialise(texts.dropDuplicates(["h1", "h2"]), "likely-texts")
 
     classes = texts.withColumn("m", F.explode(F.array(F.char_length("s"), F.char_length("s") + 1)))
-    fine = classes.withColumn("j", F.explode(F.sequence(F.lit(0), F.lit(_FINE - 1))))
-    low, high = _bound(F.col("j"), F.col("m"), _FINE), _bound(F.col("j") + 1, F.col("m"), _FINE)
-    inner = F.substr("s", low + 1, F.char_length("s") - low - (F.col("m") - high))
-    fine = fine.where(high > low).select("h1", "h2", *_PLACE, (high - low).alias("width"), inner.alias("inner"), _outside(F.col("s"), F.col("m"), F.col("j"), _FINE).alias("key"))
-    fine = materialise(_shared(fine, ["key"]), "fine-lines")
+    level = classes.select("h1", "h2", *_PLACE, F.col("m").alias("width"), F.col("s").alias("inner"), F.xxhash64("m").alias("key"))
+    fine = None
+    while True:
+        level = materialise(_shared(_narrower(level), ["key"]), "fine-lines")
+        ready = level.where(F.col("width") <= _FINE)
+        fine, level = ready if fine is None else fine.union(ready), level.where(F.col("width") > _FINE)
+        if level.isEmpty():
+            break
 
     variants = fine.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("width") - 1)))
     rest = F.xxhash64("o", F.left("inner", F.col("o")), F.right("inner", F.col("width") - F.col("o") - 1))
@@ -128,16 +142,16 @@ def line_decisions(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
 
 def deduplicated(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     """``docs`` with the dropped lines taken out of each text; every row stays."""
-    gone = dropped_lines(docs, min_chars).groupBy("did", "th").agg(F.collect_set("line_no").alias("gone"))
-    gone = materialise(gone.withColumnsRenamed({"did": "_did", "th": "_th", "gone": "_gone"}), "dropped")
+    did, th, gone = unused_names(docs, "did", "th", "gone")
+    lost = dropped_lines(docs, min_chars).groupBy("did", "th").agg(F.collect_set("line_no").alias("gone"))
+    lost = materialise(lost.toDF(did, th, gone), "dropped")
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    keyed = docs.withColumns({"_did": F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)), "_th": F.xxhash64(text)})
-    joined = keyed.join(gone.hint("merge"), ["_did", "_th"], "left")
-    left = F.array_join(F.filter(F.split("text", "\n", -1), lambda line, k: ~F.array_contains("_gone", k)), "\n")
-    changed = {"text": F.when(F.col("_gone").isNull(), F.col("text")).otherwise(left)}
-    out = joined.withColumns(changed)
+    keyed = docs.withColumns({did: F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)), th: F.xxhash64(text)})
+    joined = keyed.join(lost.hint("merge"), [did, th], "left")
+    left = F.array_join(F.filter(F.split("text", "\n", -1), lambda line, k: ~F.array_contains(gone, k)), "\n")
+    out = joined.withColumns({"text": F.when(F.col(gone).isNull(), F.col("text")).otherwise(left)})
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("_gone").isNull(), F.col("n_chars")).otherwise(F.char_length("text")).cast(docs.schema["n_chars"].dataType))
+        out = out.withColumn("n_chars", F.when(F.col(gone).isNull(), F.col("n_chars")).otherwise(F.char_length("text")).cast(docs.schema["n_chars"].dataType))
     return out.select(docs.columns)
 
 

@@ -41,7 +41,7 @@ from pyspark.sql import functions as F
 from ..cluster import ship
 from . import kernel
 from .components import components, forest_roots
-from .store import materialise
+from .store import materialise, unused_names
 
 #: 1 - (1 - 0.75**6)**56 > 0.99998: chance that a pair at the threshold shares a bucket.
 BANDS, ROWS = 56, 6
@@ -182,8 +182,9 @@ def without_copies(docs: DataFrame, words: int = 5, percent: int = 75) -> DataFr
 
     Rows that share a doc_id stay or go together; rows without one stay.
     """
-    gone = materialise(near_duplicates(docs, words, percent).where("not kept").select(F.col("doc_id").alias("_gone")), "copies-gone")
-    return docs.join(gone, F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")
+    (own,) = unused_names(docs, "gone")
+    gone = materialise(near_duplicates(docs, words, percent).where("not kept").select(F.col("doc_id").alias(own)), "copies-gone")
+    return docs.join(gone, F.col("doc_id").cast("long") == F.col(own), "left_anti")
 
 
 def _one_text_each(docs: DataFrame) -> DataFrame:
