@@ -54,6 +54,9 @@ _PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 _CLIPPED = ("s", "t", "re", "ve", "m", "ll", "d")
 _SPACE, _LETTER, _DIGIT, _OTHER = range(4)
 
+#: Bytes of text that are cut and encoded at once.
+_SLICE_BYTES = 2 << 20
+
 #: Symbols of the longest word that is merged together with others.
 _LONG = 64
 
@@ -102,6 +105,7 @@ class Merger:
         names = {**{v: k for k, v in self.vocab.items()}, **{v: k for k, v in self.added.items()}}
         self.names = pa.array([names.get(k, "") for k in range(max(names) + 1)])
         self._library = None
+        kernel.give_back()  # the parsed file is larger than what is kept of it
 
     def words(self, cut: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """Folded bytes of the pieces, starts and ends of their words in them, and each word's piece."""
@@ -240,7 +244,7 @@ def encoder(tokenizer, lexicon) -> Encoder:
 
 
 def _count(batches):
-    for part in kernel.slices(batches, limit=pieces.SLICE_BYTES):
+    for part in kernel.slices(batches, limit=_SLICE_BYTES):
         cut, _ = pieces.bare_pieces(*kernel.utf8(part.column("text")))
         found = pc.value_counts(cut)
         yield pa.RecordBatch.from_arrays([found.field("values"), found.field("counts")], names=["piece", "n"])
@@ -276,7 +280,7 @@ def _sha256(texts: pa.Array) -> list[str]:
 def _coder(tokenizer, lexicon, with_ids: bool):
     def run(batches):
         known = encoder(tokenizer, lexicon)
-        for part in kernel.slices(batches, limit=pieces.SLICE_BYTES):
+        for part in kernel.slices(batches, limit=_SLICE_BYTES):
             ids, ends, decoded = known.encode(part.column("text"))
             stored = memoryview(ids.astype("<u4").view(np.uint8))
             columns = {

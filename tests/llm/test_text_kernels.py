@@ -166,10 +166,18 @@ def _tiles(item, text, n):
 
 def test_tiling_by_definition():
     rnd = random.Random(2)
-    for _ in range(150):
-        item, text = ([rnd.choice("abc") for _ in range(rnd.randint(3, 12))] for _ in range(2))
-        seeds = [(i, j) for i in range(len(item) - 1) for j in range(len(text) - 1) if item[i : i + 2] == text[j : j + 2]]
-        assert decontaminate.tile(seeds, len(item), 2) == _tiles(item, text, 2)
+    items = [[rnd.choice("abc") for _ in range(rnd.randint(1, 12))] for _ in range(40)]
+    texts = [[rnd.choice("abc") for _ in range(rnd.randint(1, 30))] for _ in range(12)] + [["a"] * 40]
+    index = decontaminate.SeedIndex(list(range(40)), [" ".join(x) for x in items], 2)
+    got = {(r, i): (t, c) for r, i, t, c in index.leaks(pa.array([" ".join(x) for x in texts]))}
+    for r, text in enumerate(texts):
+        for i, item in enumerate(items):
+            assert got.get((r, i), (0, 0)) == _tiles(item, text, min(2, len(item)))
+
+
+def test_a_long_repeated_text_is_tiled():
+    index = decontaminate.SeedIndex([1], [" ".join(["a"] * 30)], 5)
+    assert list(index.leaks(pa.array([" ".join(["a"] * 50_000)]))) == [(0, 0, 1, 30)]
 
 
 def test_reordered_passages_are_caught():
@@ -189,7 +197,7 @@ def test_warc_record_round_trip_and_damage(tmp_path):
     whole = warc.record(5, "u", b"hello", None, "2024-01-01T00:00:00Z")
     for bad in (whole.replace(b"hello", b"hellO"), whole[:-1], whole.replace(b"WARC/1.1", b"HTTP/1.1")):
         with pytest.raises(ValueError):
-            warc.parse(bad)
+            list(warc.framed([(bad, True)]))
     path.write_bytes(path.read_bytes()[:-5])
     with pytest.raises(ValueError):
         list(warc.read_records(str(path)))
@@ -204,3 +212,27 @@ def test_trigram_conditions_hold_for_matches():
         assert any(all(t in samples[r.kind].lower() for t in clause) for clause in trigram_condition(r.pattern))
     assert trigram_condition("(abc|d+)x?") == frozenset({frozenset()})
     assert hashlib.sha256(b"").hexdigest().startswith("e3b0c442")
+
+
+def test_warc_many_small_records_and_a_long_one(tmp_path):
+    path = tmp_path / "b.warc.gz"
+    small = [warc._gzip(warc.record(k, None, b"x" * (k % 7), None, "2024-01-01T00:00:00Z"), 1) for k in range(20_000)]
+    long = b"ab" * (24 << 19)
+    path.write_bytes(b"".join([*small[:10_000], warc._gzip(warc.record(99, "u", long, None, "2024-01-01T00:00:00Z"), 1), *small[10_000:]]))
+    sizes = [len(p) for _, p in warc.read_records(str(path))]
+    assert sizes == [*(k % 7 for k in range(10_000)), len(long), *(k % 7 for k in range(10_000, 20_000))]
+
+
+def test_a_record_beyond_its_frame_is_refused_early():
+    whole = warc._gzip(warc.record(5, "u", b"hello", None, "2024-01-01T00:00:00Z").replace(b"hello", b"h" * (8 << 20)), 1)
+    seen = 0
+
+    def counted():
+        nonlocal seen
+        for data, ends in warc._inflated([whole]):
+            seen += len(data)
+            yield data, ends
+
+    with pytest.raises(ValueError):
+        list(warc.framed(counted()))
+    assert seen <= 2 << 20
