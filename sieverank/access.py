@@ -121,7 +121,7 @@ class RankedLayout:
         return RankedRelation(self._read(spark, list(range(len(self.blocks)))), self.tid, self.key if len(self.key) > 1 else self.key[0], self.value, self.known, self)
 
 
-def write_ranked(relation: RankedRelation, path: str, first: int = 4096, growth: float = 4.0, bins: int = 1024) -> RankedLayout:
+def write_ranked(relation: RankedRelation, path: str, first: int = 4096, growth: float = 2.0, bins: int = 1024) -> RankedLayout:
     """Store a relation by descending value; the layout that reads it.
 
     Two jobs measure (ranges, then cuts and counts by range), one sorts and

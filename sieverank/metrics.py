@@ -3,14 +3,16 @@
 from __future__ import annotations
 
 import time
+import uuid
 from collections.abc import Callable
 from statistics import median
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .access import ranked, running_max
 from .model import RankJoinQuery, RankJoinResult, feasible, join_all
+from .plans import stepper
 from .plans.one_pass import pruned_sides
 from .storage import materialise
 
@@ -85,8 +87,40 @@ def stop_steps(q: RankJoinQuery, prune: str = "none") -> DataFrame:
     return stop.select(step.cast("long").alias("step"), left.cast("long").alias("depth_1"), (step - left).cast("long").alias("depth_2"))
 
 
-def pruned(result: RankJoinResult) -> dict:
-    return {"pruned": result.stats.get("pruned"), "retained": result.stats.get("retained")}
+def pruned(spark: SparkSession, result: RankJoinResult) -> DataFrame:
+    """Tuples that a plan by rounds, or the stepper, dropped: by filters, dominance, compaction, score floor."""
+    found = result.stats.get("pruned_by") or result.stats["pruned"]
+    return spark.createDataFrame([(kind, int(n)) for kind, n in found.items()], "kind string, n long")
+
+
+def dominance_tests(spark: SparkSession, q: RankJoinQuery, prune: str = "dominance", choose: str = "round_robin", bound: str = "corner") -> DataFrame:
+    """What the tuple-at-a-time plan did: accesses, candidates formed, dominance tests, tuples kept."""
+    s = stepper.run(q, prune, choose, bound).stats
+    return spark.createDataFrame([(s["sum_depths"], s["candidates"], s["dominance_tests"], sum(s["retained"]))], "accesses long, candidates long, dominance_tests long, retained long")
+
+
+def spark_cost(spark: SparkSession, run: Callable[[], RankJoinResult]) -> dict:
+    """Jobs, stages, and bytes read, shuffled and spilled by ``run`` and the collection of its result."""
+    context = spark.sparkContext
+    group = f"cost-{uuid.uuid4().hex}"
+    context.setJobGroup(group, group)
+    try:
+        result = run()
+        rows = len(result.df.collect())
+    finally:
+        context.setLocalProperty("spark.jobGroup.id", None)
+    tracker, store = context.statusTracker(), context._jsc.sc().statusStore()
+    jobs = tracker.getJobIdsForGroup(group)
+    stages = {s for j in jobs for s in tracker.getJobInfo(j).stageIds}
+    out = {"rows": rows, "rounds": result.stats.get("rounds", 0), "jobs": len(jobs), "stages": 0, "input_bytes": 0, "shuffle_bytes": 0, "spilled_bytes": 0}
+    for s in stages:
+        data = store.lastStageAttempt(s)
+        if data.numCompleteTasks():
+            out["stages"] += 1
+            out["input_bytes"] += data.inputBytes()
+            out["shuffle_bytes"] += data.shuffleWriteBytes()
+            out["spilled_bytes"] += data.diskBytesSpilled()
+    return out
 
 
 def retained(q: RankJoinQuery) -> DataFrame:

@@ -12,8 +12,9 @@ from pyspark.sql import functions as F
 from .. import functions as own
 from .. import sources, streaming
 from .. import workloads as w
-from ..access import above, cuts, read_ranked, write_ranked
+from ..access import above, write_ranked
 from ..model import RankJoinQuery
+from ..oracle import top_k_sql
 from ..plans import top_k_join
 from ..storage import fresh_path
 
@@ -42,9 +43,9 @@ def scan_cut(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def ranked_layout(spark: SparkSession, sf: str) -> DataFrame:
-    path = fresh_path(spark, "ranked")
-    write_ranked(_r(spark, sf), path)
-    return read_ranked(spark, path, 48).select("tid", "v")
+    """What sorted access reads to reach a value: the blocks of a stored layout that may hold it."""
+    layout = write_ranked(w.line_items(spark, sf, "R"), fresh_path(spark, "ranked"), first=512)
+    return layout.above(spark, 48).select("tid", "v")
 
 
 def paged_source(spark: SparkSession, sf: str) -> DataFrame:
@@ -62,6 +63,31 @@ def replayed_windows(spark: SparkSession, sf: str) -> DataFrame:
     return _drained(spark, streaming.windowed_counts(streaming.replay(spark, path)).drop("top"), "complete")
 
 
+def _weeks(spark: SparkSession, sf: str, parts: int = 3) -> list[DataFrame]:
+    """The events in time order, cut into parts of like spans of time."""
+    events = w.table(spark, sf, "events").select("event_id", "ts", "user_id", "event_type", "value", "props")
+    low, high = events.agg(F.min("ts"), F.max("ts")).first()
+    cuts = [low + (high - low) * k / parts for k in range(1, parts)]
+    edges = [F.lit(True), *(F.col("ts") >= F.lit(c) for c in cuts)], [*(F.col("ts") < F.lit(c) for c in cuts), F.lit(True)]
+    return [events.where(a & b) for a, b in zip(*edges)]
+
+
+def replayed_sliding(spark: SparkSession, sf: str) -> DataFrame:
+    """Windows of two days that start every day: those that the watermark has closed by the end."""
+    return streaming.fed(spark, _weeks(spark, sf), lambda s: streaming.windowed_counts(s, "1 hour", "2 days", "1 day").drop("top"), fresh_path(spark, "sliding"))
+
+
+def replayed_sessions(spark: SparkSession, sf: str) -> DataFrame:
+    """Sessions of each user that no later event can extend."""
+    return streaming.fed(spark, _weeks(spark, sf), streaming.sessions, fresh_path(spark, "sessions"))
+
+
+def late_rows(spark: SparkSession, sf: str) -> DataFrame:
+    """Daily counts where the first part comes once more after the last: all of it is late and left out."""
+    weeks = _weeks(spark, sf)
+    return streaming.fed(spark, [*weeks, weeks[0]], lambda s: streaming.windowed_counts(s).drop("top"), fresh_path(spark, "late"))
+
+
 def replayed_pairs(spark: SparkSession, sf: str) -> DataFrame:
     path = fresh_path(spark, "events")
     streaming.slices(w.table(spark, sf, "events"), path)
@@ -116,7 +142,7 @@ def _queries() -> dict:
         "op_scan_csv": _round_trip("csv"), "op_scan_json": _round_trip("json"), "op_scan_orc": _round_trip("orc"), "op_sink_parquet": _round_trip("parquet"),
         "op_scan_paged": paged_source,
         "op_ranked_layout": ranked_layout,
-        "op_value_cuts": lambda s, f: above(_r(s, f), cuts(_r(s, f), 100).values[-1]).select("tid", "v"),
+        "op_value_cuts": lambda s, f: above(_r(s, f), 44, 49).select("tid", "v"),
         "op_projection": lambda s, f: t(s, f, "orders").select(F.col("o_orderkey").alias("id"), (_cents("o_totalprice") * 2).alias("twice"), F.col("o_custkey").cast("string").alias("cust")),
         "op_filter": lambda s, f: t(s, f, "part").where("p_size between 5 and 10 and p_type in ('PROMO', 'STANDARD') and p_name like '%a%' and p_brand is not null or not p_size <> 1").select("p_partkey"),
         "op_join_hash": lambda s, f: (lambda r, a: r.hint("shuffle_hash").join(a.select("j", F.col("v").alias("v2")), "j").groupBy("j").agg(F.count("*").alias("n"), F.max(F.col("v") + F.col("v2")).alias("top")))(*ra(s, f)),
@@ -159,34 +185,48 @@ def _queries() -> dict:
         "op_sample": lambda s, f: _r(s, f).sample(0.1, seed=3).select("tid"),
         "op_sample_stratified": lambda s, f: t(s, f, "lineitem").sampleBy("l_returnflag", {"R": 0.5, "A": 0.1}, seed=3).groupBy("l_returnflag").count(),
         "op_udf_score": lambda s, f: t(s, f, "part").select("p_partkey", F.round(own.harmonic_score(F.col("p_size").cast("double"), F.col("p_retailprice")), 6).alias("score")),
-        "op_udtf_participants": lambda s, f: _participants(s),
+        "op_udtf_participants": _participants,
         "op_explain": lambda s, f: own.explain(q := RankJoinQuery(w.travel(s), "SUM(a) <= 200 AND MAX(a) <= 150", 2), top_k_join(q)),
         "op_payload": lambda s, f: own.payload(q := w.one_term(s, f, "sum_le"), top_k_join(q), [["status"], ["status"]]).select("rank", F.col("row_1.status").alias("s1"), F.col("row_2.status").alias("s2")),
         "op_stream_windows": replayed_windows,
         "op_stream_pairs": replayed_pairs,
         "op_stream_stateful": stateful_best,
-        "op_stream_sessions": lambda s, f: streaming.sessions(t(s, f, "events")),
+        "op_stream_sliding": replayed_sliding,
+        "op_stream_sessions": replayed_sessions,
+        "op_stream_late": late_rows,
     }
 
 
-def _participants(spark: SparkSession) -> DataFrame:
+def _participants(spark: SparkSession, sf: str) -> DataFrame:
+    """The contributions of each label row, one row per participant that has any."""
     spark.udtf.register("participants", own.Participants)
-    return spark.sql("select id, participant, contribution from range(3) cross join lateral participants(array(id, null, id * 2)) order by 1, 2")
+    w.table(spark, sf, "labels").createOrReplaceTempView("sieverank_labels")
+    return spark.sql(
+        "select doc_id, participant, contribution from sieverank_labels cross join lateral participants(array(cast(quality as double), null, cast(toxic as double)))"
+    )
 
 
 queries = _queries
 
+#: Events by day, and the time up to which the watermark closes windows once all are in.
+_DAYS = "with e as (select *, date_trunc('day', ts) as d, cast(round(value * 100) as bigint) as a from events), closed as (select max(ts) - interval 1 hour as upto from events)"
+
 
 def oracle_sql() -> dict[str, str]:
     r, a = w.line_items_sql("R"), w.line_items_sql("A")
     part = f"select tid, j, v, a from {w.parts_sql()}"
     clicks, views = w.clicks_sql("click"), w.clicks_sql("view")
+    travel = "with r(tid, j, v, a) as (values " + ", ".join(map(str, w.MUSEUMS)) + "), s(tid, j, v, a) as (values " + ", ".join(map(str, w.RESTAURANTS)) + ")"
+    winners = "t as (select row_number() over (order by r.v + s.v desc, r.tid, s.tid) as rank, r.a as a1, s.a as a2 from r join s using (j) where r.a + s.a <= 200 and r.a <= 150 and s.a <= 150)"
+    line = {"tid", "j", "v", "a", "b", "c", "status"}
     return {
+        "op_explain": f"{travel}, {winners} select rank, cast(p as integer) as participant, term, cast(case p when 1 then a1 else a2 end as double) as contribution, true as satisfied from t cross join (values (1), (2)) x(p) cross join (values ('SUM(a) <= 200'), ('MAX(a) <= 150')) y(term) where rank <= 2",
+        "op_payload": f"with k as ({top_k_sql([r, a], [line, line], w.ONE_TERM['sum_le'], 10)}) select rank, x.status as s1, y.status as s2 from k join {r} x on x.tid = tid_1 join {a} y on y.tid = tid_2",
         "op_scan_cut": "select l_orderkey, l_quantity from lineitem where l_quantity >= 45",
         "op_scan_csv": part, "op_scan_json": part, "op_scan_orc": part, "op_sink_parquet": part,
         "op_scan_paged": "select k as tid, k * 7919 % 7 as j, 500 - k as v, k * 31 % 1000 as a from range(500) t(k)",
         "op_ranked_layout": f"select tid, v from {r} where v >= 48",
-        "op_value_cuts": f"select tid, v from {r}",
+        "op_value_cuts": f"select tid, v from {r} where v >= 44 and v < 49",
         "op_projection": "select o_orderkey as id, cast(round(o_totalprice * 100) as bigint) * 2 as twice, cast(o_custkey as varchar) as cust from orders",
         "op_filter": "select p_partkey from part where p_size between 5 and 10 and p_type in ('PROMO', 'STANDARD') and p_name like '%a%' and p_brand is not null or not p_size <> 1",
         "op_join_hash": f"with r as {r}, s as {a} select j, count(*) as n, max(r.v + s.v) as top from r join s using (j) group by j",
@@ -226,8 +266,11 @@ def oracle_sql() -> dict[str, str]:
         "op_scalar_url": "select page_id, regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) as host from pages",
         "op_null_case": "select doc_id, cast(coalesce(quality, -1) as bigint) as q, case when toxic = 1 then 'toxic' when toxic is null then 'unknown' else 'clean' end as said, nullif(lang, 'en') as other from documents left join labels using (doc_id)",
         "op_udf_score": "select p_partkey, round(2.0 * p_size * p_retailprice / (p_size + p_retailprice), 6) as score from part",
-        "op_udtf_participants": "select id, p as participant, cast(case p when 1 then id else 2 * id end as double) as contribution from range(3) r(id) cross join (values (1), (3)) v(p)",
+        "op_udtf_participants": "select doc_id, p as participant, cast(case p when 1 then quality else toxic end as double) as contribution from labels cross join (values (1), (3)) v(p) where case p when 1 then quality else toxic end is not null",
         "op_stream_windows": "select date_trunc('day', ts) as start, event_type, count(*) as n, cast(sum(cast(round(value * 100) as bigint)) as bigint) as cents from events group by 1, 2",
+        "op_stream_sliding": f"{_DAYS}, w as (select d as start, * from e union all select d - interval 1 day, * from e) select start, event_type, count(*) as n, cast(sum(a) as bigint) as cents from w, closed where start + interval 2 days <= upto group by 1, 2",
+        "op_stream_late": f"{_DAYS} select d as start, event_type, count(*) as n, cast(sum(a) as bigint) as cents from e, closed where d + interval 1 day <= upto group by 1, 2",
+        "op_stream_sessions": f"{_DAYS}, g as (select *, case when ts - lag(ts) over o <= interval 30 minutes then 0 else 1 end as first from e window o as (partition by user_id order by ts, event_id)), h as (select *, sum(first) over (partition by user_id order by ts, event_id) as number from g) select user_id, min(ts) as start, max(ts) + interval 30 minutes as end, count(*) as n from h, closed group by user_id, number, upto having max(ts) + interval 30 minutes <= upto",
         "op_stream_pairs": "with e as (select *, cast(round(value * 100) as bigint) as a from events) select c.event_id as tid_1, v.event_id as tid_2, c.a + v.a as cents from e c join e v on c.user_id = v.user_id and v.ts between c.ts and c.ts + interval 24 hours where c.event_type = 'click' and v.event_type = 'view' and c.a + v.a <= 3000",
         "op_stream_stateful": f"with c as {clicks}, v as {views} select j, score, tid_1, tid_2 from (select c.j, c.v + v.v as score, c.tid as tid_1, v.tid as tid_2, row_number() over (partition by c.j order by c.v + v.v desc, c.tid, v.tid) as rn from c join v using (j) where c.a + v.a <= 3000) where rn <= 3",
     }

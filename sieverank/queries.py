@@ -7,12 +7,12 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import metrics, selectivity
+from . import experiments, metrics, selectivity
 from . import workloads as w
 from .bounds import best_partials, cover
 from .constraints import Term
 from .dominance import k_skyband
-from .filters import key_reduce, promising, remainder, score_floor, sign_guard
+from .filters import inspected, key_reduce, promising, remainder, score_floor
 from .model import RankedRelation, RankJoinQuery
 from .oracle import top_k_sql
 from .outer import outer_top_k
@@ -53,7 +53,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     out["crj_probabilistic_exact"] = _query("SUM(a) <= 900000", _ra, plan="probabilistic", opts={"eps": 0.0, "first": 8192})
     out["crj_probabilistic"] = _query("SUM(a) <= 900000", _ra, plan="probabilistic", opts={"eps": 0.05, "first": 256})
     out["crj_auto"] = _query("SUM(a) >= 19000000 AND SUM(b) >= 15", _ra, plan="auto")
-    out["crj_negative_guarded"] = lambda spark, sf: top_k_join(sign_guard(RankJoinQuery([w.accounts(spark, sf, x) for x in ("customer", "supplier")], "SUM(a) <= 100000", K))).df
+    out["crj_negative_guarded"] = lambda spark, sf: top_k_join(inspected(RankJoinQuery(_accounts(spark, sf), "SUM(a) <= 100000", K)), inspect=False).df
     out["crj_remainder_plan"] = _query("SUM(a) >= 20000000", _ra, opts={"use_remainder": True, "reduce_keys": True})
     for name, (text, k) in _BANDS.items():
         out[f"skyband_{name}"] = lambda spark, sf, text=text, k=k: k_skyband(q := RankJoinQuery(_ra(spark, sf), text, k), promising(q, 0)).select(F.col("t").alias("tid"), F.col("k").alias("j"), "v")
@@ -70,23 +70,12 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     out["retained_sizes"] = lambda spark, sf: metrics.retained(w.one_term(spark, sf, "sum_ge", 3))
     out["join_candidates"] = lambda spark, sf: metrics.candidates([(q := w.one_term(spark, sf, "sum_le")).narrow(0), q.narrow(1)])
     out["candidates_after_pruning"] = lambda spark, sf: metrics.candidates(pruned_sides(w.one_term(spark, sf, "sum_le"), "promising"))
-    out["quality_exact"] = lambda spark, sf: metrics.value_difference(d := flagship(spark, sf), d).select("rank", F.col("difference").cast("double").alias("difference"))
-    out["precision_recall_exact"] = lambda spark, sf: metrics.precision_recall(d := flagship(spark, sf), d)
     out["quality_probabilistic"] = lambda spark, sf: metrics.value_difference(flagship(spark, sf), queries()["crj_probabilistic"](spark, sf))
     out["sel_join"] = lambda spark, sf: spark.range(1).select(F.round(F.lit(selectivity.join_selectivity([(q := RankJoinQuery(_ra(spark, sf), "", 1)).narrow(0), q.narrow(1)])), 9).alias("selectivity"))
     out["sel_sampled"] = lambda spark, sf: spark.range(1).select(F.lit(selectivity.sampled_selectivity(w.one_term(spark, sf, "sum_ge"))).alias("selectivity"))
-    for name, (aggregate, compare, bound) in _SHARES.items():
-        out[f"sel_uniform_{name}"] = lambda spark, sf, a=aggregate, c=compare, b=bound: _estimate(spark, selectivity.uniform(a, c, b, 2), selectivity.uniform(a, c, b, 3))
-        out[f"sel_exponential_{name}"] = lambda spark, sf, a=aggregate, c=compare, b=bound: _estimate(spark, selectivity.exponential(a, c, b, 2, 2.0), selectivity.exponential(a, c, b, 3, 2.0))
     out["sel_empirical"] = lambda spark, sf: spark.range(1).select(F.lit(selectivity.empirical(Term("SUM", "a", "<=", 44721), [selectivity.value_histogram(w.uniform(spark, sf, s).df, "a") for s in (1, 2)])).alias("selectivity"))
-    out["sel_combined"] = lambda spark, sf: _estimate(spark, selectivity.combined([0.5, 0.25], 0.01), selectivity.combined([0.1], 0.1))
-    out["sel_normalised"] = lambda spark, sf: _estimate(spark, selectivity.normalise("SUM", 30, 10, 20, 2), selectivity.normalise("MIN", 12, 10, 20, 2))
     out["partner_sets"] = lambda spark, sf: spark.range(1).select(F.lit(selectivity.partner_sets(0, [40.0, 40.0], [selectivity.value_histogram(w.line_items(spark, sf, f).df.withColumn("v", F.col("v")), bins=49) for f in "RA"], 80.0)).cast("long").alias("sets"))
-    out["exceed_prob"] = lambda spark, sf: _estimate(spark, selectivity.exceed_prob(1e-5, 1000), selectivity.exceed_prob(0.01, 50))
-    for name in ("w02", "w03", "w04", "w05", "w06"):
-        out[f"workload_{name}"] = lambda spark, sf, name=name: top_k_join(w.workload(spark, sf, name)).df
-    out["workload_w08"] = lambda spark, sf: top_k_join(w.workload(spark, sf, "w08")).df
-    out["workload_w07_quality"] = _quality_table
+    out |= _more() | experiments.queries()
     out["access_price"] = lambda spark, sf: metrics.stop_steps(_clicks_query(spark, sf)).select((F.col("depth_1") * 3 + F.col("depth_2") * 2).alias("price"))
     return out
 
@@ -127,24 +116,9 @@ def oracle_sql() -> dict[str, str]:
     out["retained_sizes"] = " union all ".join(band.format(i=i, r=x, b=_BAND_SQL["sum_ge"].format(r=x, k=3).replace("9000000", "20000000")) for i, x in enumerate(_RA, 1))
     out["join_candidates"] = f"with r as {r}, s as {s} select count(*) as candidates from r join s using (j)"
     out["candidates_after_pruning"] = f"with r as {r}, s as {s} select count(*) as candidates from r join s using (j) where r.a <= 900000 and s.a <= 900000"
-    out["quality_exact"] = f"select rank, cast(0 as double) as difference from ({top_k_sql(_RA, [_LINE, _LINE], w.ONE_TERM['sum_le'], K)})"
-    out["precision_recall_exact"] = "select cast(1 as double) as precision, cast(1 as double) as recall"
     out["sel_join"] = f"with r as {r}, s as {s} select round((select count(*) from r join s using (j)) / cast((select count(*) from r) * (select count(*) from s) as double), 9) as selectivity"
-    for name, (sql2, sql3) in _SHARE_SQL.items():
-        out[f"sel_{name}"] = f"select round({sql2}, 9) as two, round({sql3}, 9) as three"
-    out["sel_combined"] = "select round(0.5 * 0.25 * 0.01, 9) as two, round(0.1 * 0.1, 9) as three"
-    out["sel_normalised"] = "select round((30 - 2 * 10) / cast(20 - 10 as double), 9) as two, round((12 - 10) / cast(20 - 10 as double), 9) as three"
     out["partner_sets"] = f"select count(*) as sets from {s} where v + 1 >= 80 - 40"
-    out["exceed_prob"] = "select round(1 - pow(1 - 1e-5, 1000), 9) as two, round(1 - pow(1 - 0.01, 50), 9) as three"
-    two = [w.uniform_sql(x) for x in (1, 2)]
-    texts = {"w02": "SUM(a) >= 1995528", "w03": "MIN(a) <= 5", "w04": "SUM(a) <= 4472", "w05": "SUM(a) >= 1920473 AND SUM(b) <= 79527", "w06": "SUM(a) >= 1920473 AND SUM(b) >= 1920473"}
-    out |= {f"workload_{n}": top_k_sql(two, [_UNIFORM, _UNIFORM], t, K) for n, t in texts.items()}
-    out["workload_w08"] = top_k_sql([w.clicks_sql(x) for x in ("click", "view")], [_CLICK, _CLICK], "SUM(a) >= 69346", K)
-    return out
-
-
-def _estimate(spark: SparkSession, two: float, three: float) -> DataFrame:
-    return spark.range(1).select(F.round(F.lit(float(two)), 9).alias("two"), F.round(F.lit(float(three)), 9).alias("three"))
+    return out | _more_sql() | experiments.oracle_sql()
 
 
 def _clicks_query(spark: SparkSession, sf: str) -> RankJoinQuery:
@@ -175,19 +149,6 @@ def _cover_bound(spark: SparkSession, sf: str) -> DataFrame:
     return spark.range(1).select(F.lit(float(cover(Score(), best_partials(Score(), sides), [40, 40]))).alias("bound"))
 
 
-def _quality_table(spark: SparkSession, sf: str) -> DataFrame:
-    """Relative value difference by position for several risks and workloads."""
-    out = None
-    for name in ("w04", "w05"):
-        q = w.workload(spark, sf, name).with_(k=5)
-        exact = top_k_join(q).df
-        for eps in (0.01, 0.2):
-            found = top_k_join(q, "probabilistic", eps=eps, first=512)
-            part = metrics.value_difference(exact, found.df).withColumns({"workload": F.lit(name), "eps": F.lit(eps), "sum_depths": F.lit(found.stats["sum_depths"]).cast("long")})
-            out = part if out is None else out.unionByName(part)
-    return out
-
-
 def _documents_labels(spark: SparkSession, sf: str) -> list[RankedRelation]:
     docs = w.table(spark, sf, "documents").select(F.col("doc_id").alias("tid"), F.col("doc_id").alias("j"), F.col("n_chars").alias("v"))
     labels = w.table(spark, sf, "labels").select(F.col("doc_id").alias("tid"), F.col("doc_id").alias("j"), (F.col("quality") * 1000).cast("long").alias("v"), F.col("toxic").cast("long").alias("a"))
@@ -265,12 +226,136 @@ _BAND_SQL = {
     "two": _BAND.format(coords=", least(a, 9000000) as q, -b as u", keep="b <= 8", same="", better=" and y.q >= x.q and y.u >= x.u"),
 }
 
-_SHARES = {"sum_le": ("SUM", "<=", 0.6), "sum_ge": ("SUM", ">=", 1.7), "min_le": ("MIN", "<=", 0.3), "min_ge": ("MIN", ">=", 0.3), "max_ge": ("MAX", ">=", 0.8), "max_le": ("MAX", "<=", 0.8)}
-_SHARE_SQL = {
-    "uniform_sum_le": ("pow(0.6, 2) / 2", "pow(0.6, 3) / 6"), "uniform_sum_ge": ("pow(0.3, 2) / 2", "(pow(1.3, 3) - 3 * pow(0.3, 3)) / 6"),
-    "uniform_min_le": ("1 - pow(0.7, 2)", "1 - pow(0.7, 3)"), "uniform_min_ge": ("pow(0.7, 2)", "pow(0.7, 3)"),
-    "uniform_max_ge": ("1 - pow(0.8, 2)", "1 - pow(0.8, 3)"), "uniform_max_le": ("pow(0.8, 2)", "pow(0.8, 3)"),
-    "exponential_sum_le": ("1 - exp(-1.2) * (1 + 1.2)", "1 - exp(-1.2) * (1 + 1.2 + 0.72)"), "exponential_sum_ge": ("exp(-3.4) * (1 + 3.4)", "exp(-3.4) * (1 + 3.4 + 5.78)"),
-    "exponential_min_le": ("1 - exp(-1.2)", "1 - exp(-1.8)"), "exponential_min_ge": ("exp(-1.2)", "exp(-1.8)"),
-    "exponential_max_ge": ("1 - pow(1 - exp(-1.6), 2)", "1 - pow(1 - exp(-1.6), 3)"), "exponential_max_le": ("pow(1 - exp(-1.6), 2)", "pow(1 - exp(-1.6), 3)"),
-}
+
+def _accounts(spark: SparkSession, sf: str) -> list[RankedRelation]:
+    return [w.accounts(spark, sf, x) for x in ("customer", "supplier")]
+
+
+def _labelled(spark: SparkSession, sf: str) -> list[RankedRelation]:
+    """Documents by language with their quality, null where nobody labelled them; every second one on either side."""
+    docs, labels = w.table(spark, sf, "documents"), w.table(spark, sf, "labels")
+    df = docs.join(labels, "doc_id", "left").select(F.col("doc_id").alias("tid"), F.col("lang").alias("j"), F.col("n_chars").alias("v"), (F.col("quality") * 10).cast("long").alias("a"))
+    return [RankedRelation(df.where(F.col("tid") % 2 == x)) for x in (0, 1)]
+
+
+def _star(spark: SparkSession, sf: str) -> list[RankedRelation]:
+    """Customers, suppliers and orders of one nation; balances may be negative."""
+    orders = w.table(spark, sf, "orders").join(w.table(spark, sf, "customer"), F.col("o_custkey") == F.col("c_custkey"))
+    cents = F.round(F.col("o_totalprice") * 100).cast("long")
+    return [*_accounts(spark, sf), RankedRelation(orders.select(F.col("o_orderkey").alias("tid"), F.col("c_nationkey").cast("long").alias("j"), cents.alias("v"), cents.alias("a")))]
+
+
+def _low(spark: SparkSession, sf: str) -> list[RankedRelation]:
+    return [RankedRelation(w.uniform(spark, sf, x).df.where("a <= 60000")) for x in (1, 2, 3, 4)]
+
+
+def _course_copies(spark: SparkSession, sf: str, copies: int) -> list[RankedRelation]:
+    return [RankedRelation(w.parts(spark, sf, "PROMO").df.where("level >= 8"))] * copies
+
+
+def _small_parts(spark: SparkSession, sf: str) -> list[RankedRelation]:
+    return [RankedRelation(w.parts(spark, sf, x).df.where("level <= 4")) for x in ("PROMO", "STANDARD")]
+
+
+def _clicked(text: str, plan: str, **opts) -> Callable:
+    return lambda spark, sf: top_k_join(RankJoinQuery([w.clicks(spark, sf, x) for x in ("click", "view")], text, K), plan, **opts).df
+
+
+def _cut_quality(spark: SparkSession, sf: str, measure) -> DataFrame:
+    """An answer that reads only values of 47 and more, against the exact one."""
+    exact, q = flagship(spark, sf), w.one_term(spark, sf, "sum_le")
+    cut = q.with_(relations=[RankedRelation(r.df.where("v >= 47")) for r in q.relations])
+    return measure(exact, top_k_join(cut).df)
+
+
+def _sound(spark: SparkSession, sf: str) -> DataFrame:
+    """The answer at risk: its rows, those that join and satisfy, and whether none is above the exact answer."""
+    from .model import feasible, join_all
+
+    q = inspected(w.one_term(spark, sf, "sum_le"))
+    found, exact = top_k_join(q, "probabilistic", eps=0.05, first=256).df, flagship(spark, sf)
+    real = found.join(feasible(q, join_all(q, [promising(q, 0), promising(q, 1)])), ["score", "tid_1", "tid_2"], "left_semi")
+    gap = metrics.value_difference(exact, found).agg(F.coalesce(F.min("difference") >= 0, F.lit(True)).alias("never_above"))
+    return found.agg(F.count("*").alias("n_rows")).crossJoin(real.agg(F.count("*").alias("n_real"))).crossJoin(gap)
+
+
+def _chance(spark: SparkSession, sf: str) -> DataFrame:
+    """Partner sets from a table's histogram, the join's share from counts by key, and the chance that some set is better."""
+    q = RankJoinQuery(_ra(spark, sf), "", 1)
+    share = selectivity.join_selectivity([q.narrow(0), q.narrow(1)])
+    sets = selectivity.partner_sets(0, [40.0, 40.0], [selectivity.value_histogram(q.narrow(i), bins=49) for i in range(2)], 89.0)
+    return spark.createDataFrame([(int(sets), round(share, 9), round(selectivity.exceed_prob(share / 100, sets), 6))], "sets long, share double, chance double")
+
+
+_SCORES = {
+    "weighted": (Score("sum", (2, 3)), "2 * r1.v + 3 * r2.v"),
+    "min": (Score("min"), "least(r1.v, r2.v)"),
+    "max": (Score("max"), "greatest(r1.v, r2.v)"),
+    "product": (Score("product"), "r1.v * r2.v"),
+}
+_NEGATIVE_TEXTS = {"sum_le": "SUM(a) <= 100000", "sum_ge": "SUM(a) >= 1500000", "avg_le": "AVG(a) <= 20000", "mixed": "SUM(a) <= 0 AND MIN(a) >= -90000"}
+_COURSES = "SUM(credits WHERE category = 'PROMO') >= 100 AND MIN(level) >= 8 AND SUM(credits WHERE level = 8) <= 150"
+
+
+def _more() -> dict[str, Callable]:
+    out: dict[str, Callable] = {}
+    for name, text in _NEGATIVE_TEXTS.items():
+        for plan in ("pushdown", "auto", "rounds_sp"):
+            out[f"crj_negative_{name}_{plan}"] = _query(text, _accounts, plan=plan)
+    for name, (score, _) in _SCORES.items():
+        out[f"crj_probabilistic_{name}"] = _query("SUM(a) <= 900000", _ra, plan="probabilistic", opts={"eps": 0.0, "first": 1024}, score=score)
+    for plan in ("brute", "pushdown", "rounds_sp"):
+        out[f"crj_avg_nulls_{plan}"] = _query("AVG(a) <= 4", _labelled, plan=plan)
+    for name in ("sum_le", "sum_ge", "min_le", "max_ge"):
+        out[f"crj_{name}_promising"] = _query(w.ONE_TERM[name], _ra, opts={"prune": "promising"})
+    out["crj_floor"] = _query("SUM(a) <= 900000", _ra, opts={"floor": 0.1})
+    out["crj_floor_rounds"] = _query("SUM(a) <= 900000", _ra, plan="rounds_sp", opts={"first": 1024, "floor": True})
+    out["crj_ties_rounds"] = _query("SUM(a) <= 900000", _ra, plan="rounds_sp", opts={"first": 1024}, ties="include")
+    out["crj_struct_key"] = _query("SUM(a) <= 900000", lambda s, f: [RankedRelation(r.df, key=("j", "status")) for r in _ra(s, f)])
+    out["crj_two_values"] = _query("SUM(a) <= 900000", lambda s, f: [RankedRelation(r.df, value=("v", "b")) for r in _ra(s, f)])
+    out["crj_star"] = _query("SUM(a) <= 30000000 AND MIN(a) <= 0", _star)
+    out["crj_four_way"] = _query("SUM(a) <= 60000", _low)
+    out["crj_four_way_partial_rows"] = _query("SUM(a) <= 60000", _low, plan="multiway")
+    out["crj_four_way_rounds"] = _query("SUM(a) <= 60000", _low, plan="rounds_sp", opts={"first": 128})
+    out["crj_courses8"] = _query(_COURSES, lambda s, f: _course_copies(s, f, 8), plan="multiway", k=5)
+    out["crj_courses4"] = _query(_COURSES, lambda s, f: _course_copies(s, f, 4), plan="multiway", k=5)
+    out["crj_courses8_all"] = _query("SUM(credits WHERE category = 'PROMO') >= 75 AND MIN(level) >= 3 AND SUM(credits WHERE level = 3) <= 60", lambda s, f: [w.parts(s, f)] * 8, plan="multiway", k=5)
+    for choose in ("round_robin", "potential"):
+        for bound in ("corner", "cover"):
+            out[f"crj_stepper_{choose}_{bound}"] = lambda spark, sf, c=choose, b=bound: stepper.run(RankJoinQuery(_small_parts(spark, sf), "SUM(a) <= 18400", 5), "dominance", c, b).df.withColumn("score", F.col("score").cast("long"))
+    out["stepper_work"] = lambda spark, sf: metrics.dominance_tests(spark, RankJoinQuery(w.travel(spark), "SUM(a) <= 200", 2, ties="any"), "none")
+    out["quality_cut"] = lambda spark, sf: _cut_quality(spark, sf, metrics.value_difference).select("rank", F.round("difference", 9).alias("difference"))
+    out["precision_recall_cut"] = lambda spark, sf: _cut_quality(spark, sf, metrics.precision_recall)
+    out["crj_probabilistic_sound"] = _sound
+    out["exceed_chance"] = _chance
+    return out
+
+
+def _more_sql() -> dict[str, str]:
+    accounts = [w.accounts_sql(x) for x in ("customer", "supplier")]
+    line = lambda **more: top_k_sql(_RA, [_LINE, _LINE], "SUM(a) <= 900000", K, **more)
+    out = {f"crj_negative_{n}_{plan}": top_k_sql(accounts, [_CLICK, _CLICK], t, K) for n, t in _NEGATIVE_TEXTS.items() for plan in ("pushdown", "auto", "rounds_sp")}
+    out |= {f"crj_probabilistic_{n}": line(score=sql) for n, (_, sql) in _SCORES.items()}
+    labelled = "(select doc_id as tid, lang as j, n_chars as v, cast(quality * 10 as bigint) as a from documents left join labels using (doc_id) where doc_id % 2 = {x})"
+    out |= {f"crj_avg_nulls_{p}": top_k_sql([labelled.format(x=x) for x in (0, 1)], [_CLICK, _CLICK], "AVG(a) <= 4", K) for p in ("brute", "pushdown", "rounds_sp")}
+    out |= {f"crj_{n}_promising": top_k_sql(_RA, [_LINE, _LINE], w.ONE_TERM[n], K) for n in ("sum_le", "sum_ge", "min_le", "max_ge")}
+    out |= {"crj_floor": line(), "crj_floor_rounds": line(), "crj_ties_rounds": line(ties=True)}
+    out["crj_struct_key"] = line(extra="r1.status = r2.status")
+    out["crj_two_values"] = line(score="r1.v + r1.b + r2.v + r2.b")
+    orders = "(select o_orderkey as tid, cast(c_nationkey as bigint) as j, cast(round(o_totalprice * 100) as bigint) as v, cast(round(o_totalprice * 100) as bigint) as a from orders join customer on o_custkey = c_custkey)"
+    out["crj_star"] = top_k_sql([*accounts, orders], [_CLICK] * 3, "SUM(a) <= 30000000 AND MIN(a) <= 0", K)
+    low = [f"(select * from {w.uniform_sql(x)} where a <= 60000)" for x in (1, 2, 3, 4)]
+    out |= {f"crj_four_way{x}": top_k_sql(low, [_UNIFORM] * 4, "SUM(a) <= 60000", K) for x in ("", "_partial_rows", "_rounds")}
+    course = f"(select * from {w.parts_sql('PROMO')} where level >= 8)"
+    out |= {f"crj_courses{c}": top_k_sql([course] * c, [_PART] * c, _COURSES, 5) for c in (4, 8)}
+    small = [f"(select * from {w.parts_sql(x)} where level <= 4)" for x in ("PROMO", "STANDARD")]
+    out |= {f"crj_stepper_{c}_{b}": top_k_sql(small, [_PART, _PART], "SUM(a) <= 18400", 5) for c in ("round_robin", "potential") for b in ("corner", "cover")}
+    exact, cut = top_k_sql(_RA, [_LINE, _LINE], w.ONE_TERM["sum_le"], K), top_k_sql([f"(select * from {x} where v >= 47)" for x in _RA], [_LINE, _LINE], w.ONE_TERM["sum_le"], K)
+    out["quality_cut"] = f"select e.rank, round((e.score - c.score) / cast(nullif(e.score, 0) as double), 9) as difference from ({exact}) e left join ({cut}) c using (rank)"
+    hits = f"(select count(*) from ({exact}) e join ({cut}) c using (tid_1, tid_2))"
+    out["precision_recall_cut"] = f"select {hits} / cast(nullif((select count(*) from ({cut})), 0) as double) as precision, {hits} / cast((select count(*) from ({exact})) as double) as recall"
+    out["crj_probabilistic_sound"] = f"select n_rows, n_rows as n_real, true as never_above from (select count(*) as n_rows from ({exact}))"
+    r, s = _RA
+    share = f"(select count(*) from {r} join {s} using (j)) / cast((select count(*) from {r}) * (select count(*) from {s}) as double)"
+    out["exceed_chance"] = f"select sets, round(share, 9) as share, round(1 - pow(1 - share / 100, sets), 6) as chance from (select (select count(*) from {s} where v + 1 >= 89 - 40) as sets, {share} as share)"
+    return out

@@ -6,7 +6,7 @@ late ones left out; replaying a table in slices is how that is tested.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -34,6 +34,23 @@ def windowed_counts(events: DataFrame, late: str = "1 hour", size: str = "1 day"
     )
 
 
+def fed(spark: SparkSession, parts: list[DataFrame], make: Callable[[DataFrame], DataFrame], path: str, schema: str = EVENT) -> DataFrame:
+    """The rows that the stream ``make(source)`` appends when ``parts`` arrive one after the other.
+
+    Each part is a file of the source and is drained before the next one comes,
+    so that the watermark of one part decides what is late in the next.
+    """
+    kind = None
+    spark.createDataFrame([], schema).write.parquet(f"{path}/in")
+    for part in parts:
+        part.coalesce(1).write.mode("append").parquet(f"{path}/in")
+        stream = make(spark.readStream.schema(schema).parquet(f"{path}/in"))
+        kind = stream.schema
+        writer = stream.writeStream.outputMode("append").trigger(availableNow=True).option("checkpointLocation", f"{path}/checkpoint")
+        writer.foreachBatch(lambda df, k: df.write.mode("append").parquet(f"{path}/out")).start().awaitTermination()
+    return spark.read.schema(kind).parquet(f"{path}/out")
+
+
 def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "1 hour") -> DataFrame:
     grouped = events.withWatermark("ts", late).groupBy("user_id", F.session_window("ts", gap).alias("s"))
     return grouped.agg(F.count("*").alias("n")).select("user_id", F.col("s.start").alias("start"), F.col("s.end").alias("end"), "n")

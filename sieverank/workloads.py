@@ -11,7 +11,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .access import write_ranked
 from .model import RankedRelation, RankJoinQuery
+from .storage import fresh_path
 
 #: The ten tuples of the worked example, values and costs times ten.
 MUSEUMS = [(1, "a", 50, 135), (2, "a", 50, 150), (3, "b", 45, 100), (4, "a", 45, 150), (5, "b", 35, 50)]
@@ -126,19 +128,43 @@ def one_term(spark: SparkSession, sf_dir: str, name: str, k: int = 10) -> RankJo
     return RankJoinQuery([line_items(spark, sf_dir, f) for f in "RA"], ONE_TERM[name], k)
 
 
-#: The experiments' workloads: relations, constraint text, by name.
+#: The experiments' constraints by workload, for uniform data, clicks (w08) and three relations (w10).
+TEXTS = {
+    "w02": "SUM(a) >= 1995528",
+    "w03": "MIN(a) <= 5",
+    "w04": "SUM(a) <= 4472",
+    "w05": "SUM(a) >= 1920473 AND SUM(b) <= 79527",
+    "w06": "SUM(a) >= 1920473 AND SUM(b) >= 1920473",
+    "w08": "SUM(a) >= 69346",
+    "w10": "SUM(a) <= 30000",
+}
+
+
+def _relations(spark: SparkSession, sf_dir: str, name: str) -> list[RankedRelation]:
+    if name == "w08":
+        return [clicks(spark, sf_dir, x) for x in ("click", "view")]
+    return [uniform(spark, sf_dir, s) for s in ((1, 2, 3) if name == "w10" else (1, 2))]
+
+
+def relations_sql(name: str) -> list[str]:
+    if name == "w08":
+        return [clicks_sql(x) for x in ("click", "view")]
+    return [uniform_sql(s) for s in ((1, 2, 3) if name == "w10" else (1, 2))]
+
+
 def workload(spark: SparkSession, sf_dir: str, name: str, k: int = 10) -> RankJoinQuery:
-    """w01 to w06, w08 and w10 (three relations) of the plan; uniform data stand for the generator's, clicks for exponential."""
-    two = lambda: [uniform(spark, sf_dir, s) for s in (1, 2)]
-    made = {
-        "w01": lambda: (travel(spark), "SUM(a) <= 200"),
-        "w02": lambda: (two(), "SUM(a) >= 1995528"),
-        "w03": lambda: (two(), "MIN(a) <= 5"),
-        "w04": lambda: (two(), "SUM(a) <= 4472"),
-        "w05": lambda: (two(), "SUM(a) >= 1920473 AND SUM(b) <= 79527"),
-        "w06": lambda: (two(), "SUM(a) >= 1920473 AND SUM(b) >= 1920473"),
-        "w08": lambda: ([clicks(spark, sf_dir, x) for x in ("click", "view")], "SUM(a) >= 69346"),
-        "w10": lambda: ([uniform(spark, sf_dir, s) for s in (1, 2, 3)], "SUM(a) <= 30000"),
-    }
-    relations, text = made[name]()
-    return RankJoinQuery(relations, text, k)
+    """w02 to w06, w08 and w10 (three relations) of the plan, on plain relations."""
+    return RankJoinQuery(_relations(spark, sf_dir, name), TEXTS[name], k)
+
+
+_stored: dict[tuple, list[RankedRelation]] = {}
+
+
+def stored(spark: SparkSession, sf_dir: str, name: str, k: int = 10, first: int = 1024) -> RankJoinQuery:
+    """The same on ranked layouts, which sorted access presupposes; written once per session and data."""
+    data = name if name in ("w08", "w10") else "uniform"
+    key = (spark.sparkContext.applicationId, sf_dir, data, first)
+    if key not in _stored:
+        folder = fresh_path(spark, f"ranked-{data}")
+        _stored[key] = [write_ranked(r, f"{folder}/{i}", first=first).relation(spark) for i, r in enumerate(_relations(spark, sf_dir, name))]
+    return RankJoinQuery(_stored[key], TEXTS[name], k)
