@@ -4,6 +4,14 @@ Every stage takes (spark, docs, sf_dir) and returns the whole of its result;
 all but the last keep the columns of ``documents``.  ``run`` writes each
 stage's result as a Parquet table in shared storage and reads it again for the
 next one, so a lost executor costs part of one stage at most.
+
+Defined cases, in all stages: other columns pass through as they are, whatever
+their names, and an empty table gives an empty one.  A null or wordless text
+fails the quality rules, so later stages meet it only when run by themselves:
+it has no lines to drop, no copies and no leaks, and no ids.  Rows that share a
+doc_id stay or go together among copies and are judged one by one elsewhere; a
+null doc_id is no document's copy.  Of equal or near lines and documents the
+earliest stays, by doc_id.
 """
 
 from __future__ import annotations
@@ -20,12 +28,12 @@ from sieverank.llm.store import materialise
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that pass the base rules and the likelihood ratio."""
+    """Documents that pass the base rules and the likelihood ratio; without trusted labels, the base rules."""
     return keep_good(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every document, without the lines that an earlier line repeats."""
+    """Every document, without the lines that an earlier line repeats; ``n_chars`` counted anew where it exists."""
     return deduplicated(docs)
 
 
