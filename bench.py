@@ -52,7 +52,7 @@ def main() -> None:
     took, details = {}, {}
     for name, (workload, plan, opts) in cells().items():
         sorted_access = plan != "pushdown"
-        q = w.stored(spark, sf, workload, first=FIRST) if sorted_access else w.workload(spark, sf, workload)
+        q = w.stored(spark, sf, workload, first=FIRST, growth=2.0) if sorted_access else w.workload(spark, sf, workload)
         stats = {}
 
         def run():

@@ -84,11 +84,18 @@ def layers(values: np.ndarray, limit: int) -> np.ndarray:
     return keep
 
 
-#: Parts that a key's rows are dealt to before the last step, and rows that a task reduces at once.
-SALTS, CHUNK = 16, 1 << 18
+#: Parts that a key's rows are dealt to before the last step, rows that a task
+#: reduces at once, and the input size up to which one task can hold any key.
+SALTS, CHUNK, ONE_TASK = 16, 1 << 18, 32 << 20
 
 
-def k_skyband(q: RankJoinQuery, side: DataFrame, limit: int | None = None, ids: list[str] | None = None, salts: int = SALTS) -> DataFrame:
+def _salts(side: DataFrame) -> int:
+    """None needed where the plan's own estimate says that all of the input fits one task."""
+    size = side._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()
+    return 1 if int(str(size)) <= ONE_TASK else SALTS
+
+
+def k_skyband(q: RankJoinQuery, side: DataFrame, limit: int | None = None, ids: list[str] | None = None, salts: int | None = None) -> DataFrame:
     """``side`` without tuples that ``limit`` others of their key dominate.
 
     ``ids``: the columns that tell tuples of equal value apart, in order.  The
@@ -102,6 +109,7 @@ def k_skyband(q: RankJoinQuery, side: DataFrame, limit: int | None = None, ids:
     included = q.ties == "include"
     if limit <= 0:
         return side.where("false")
+    salts = salts or _salts(side)
     if not better or limit == 1 and len(better) == 1 and not included:
         salt = F.pmod(F.xxhash64(F.lit(7), *ids), F.lit(salts)).cast("int")
         few = _by_window(side.withColumn("salt", salt), ["k", *same, "salt"], better, limit, ids, included) if salts > 1 else side

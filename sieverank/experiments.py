@@ -6,6 +6,7 @@ that they share one SQL text.  The tables put measures beside each other.
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -33,9 +34,9 @@ COLUMNS = {"tid", "j", "v", "a", "b"}
 
 
 def cells() -> list[tuple[str, str, int]]:
-    """All algorithms at k = 10; for other k the plain one and the two that read least."""
+    """All algorithms at k = 10; dominance pruning for other k."""
     out = [(name, algorithm, 10) for name in WORKLOADS for algorithm in ALGORITHMS]
-    return out + [(name, algorithm, k) for name in WORKLOADS for algorithm in ("post_filter", "sp") for k in (1, 50)]
+    return out + [(name, "sp", k) for name in WORKLOADS for k in (1, 50)]
 
 
 def run(spark: SparkSession, sf: str, name: str, algorithm: str, k: int):
@@ -44,6 +45,22 @@ def run(spark: SparkSession, sf: str, name: str, algorithm: str, k: int):
     return top_k_join(make(spark, sf, name, k), plan, **opts)
 
 
+def _once(make: Callable) -> Callable:
+    """``make`` run once per session and data: its rows, a few hundred, serve the checks made on them."""
+    known: dict[tuple, list] = {}
+
+    @functools.wraps(make)
+    def run_once(spark: SparkSession, sf: str) -> DataFrame:
+        key = (spark.sparkContext.applicationId, sf)
+        if key not in known:
+            df = make(spark, sf)
+            known[key] = [df.collect(), df.schema]
+        return spark.createDataFrame(*known[key])
+
+    return run_once
+
+
+@_once
 def measures(spark: SparkSession, sf: str) -> DataFrame:
     """One row per workload and algorithm by rounds: rounds, accesses, tuples kept and dropped by kind."""
     rows = []
@@ -72,11 +89,12 @@ ORDERINGS_SQL = (
 )
 
 
-def risk_quality(spark: SparkSession, sf: str, k: int = 10) -> DataFrame:
+@_once
+def risk_quality(spark: SparkSession, sf: str) -> DataFrame:
     """Relative value difference at each position, by workload and risk, with the accesses."""
     out = None
     for name in ("w02", "w03", "w04", "w05", "w06"):
-        found = risk_sweep(w.stored(spark, sf, name, k, first=256), RISKS)
+        found = risk_sweep(w.stored(spark, sf, name, 10, 512), RISKS)
         for eps in RISKS:
             part = metrics.value_difference(found[0.0].df, found[eps].df)
             part = part.withColumns({"workload": F.lit(name), "eps": F.lit(eps), "sum_depths": F.lit(found[eps].stats["sum_depths"]).cast("long")})
@@ -93,7 +111,10 @@ def risk_is_sound(spark: SparkSession, sf: str) -> DataFrame:
     )
 
 
-RISK_SOUND_SQL = "select * from (values " + ", ".join(f"('w0{x}', true, true, true)" for x in range(2, 7)) + ") t(workload, never_above, k_rows, reads_less_at_risk)"
+RISK_SOUND_SQL = " union all ".join(
+    f"select '{x}' as workload, true as never_above, true as k_rows, true as reads_less_at_risk where exists ({top_k_sql(w.relations_sql(x), [COLUMNS, COLUMNS], w.TEXTS[x], 1)})"
+    for x in ("w02", "w03", "w04", "w05", "w06")
+)
 
 
 #: Terms whose share of joined rows is estimated and measured, by data set.

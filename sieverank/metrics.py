@@ -7,6 +7,7 @@ import uuid
 from collections.abc import Callable
 from statistics import median
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -114,7 +115,10 @@ def spark_cost(spark: SparkSession, run: Callable[[], RankJoinResult]) -> dict:
     stages = {s for j in jobs for s in tracker.getJobInfo(j).stageIds}
     out = {"rows": rows, "rounds": result.stats.get("rounds", 0), "jobs": len(jobs), "stages": 0, "input_bytes": 0, "shuffle_bytes": 0, "spilled_bytes": 0}
     for s in stages:
-        data = store.lastStageAttempt(s)
+        try:
+            data = store.lastStageAttempt(s)
+        except Py4JJavaError:  # a stage that was skipped, or one of too many to remember
+            continue
         if data.numCompleteTasks():
             out["stages"] += 1
             out["input_bytes"] += data.inputBytes()

@@ -160,11 +160,11 @@ def workload(spark: SparkSession, sf_dir: str, name: str, k: int = 10) -> RankJo
 _stored: dict[tuple, list[RankedRelation]] = {}
 
 
-def stored(spark: SparkSession, sf_dir: str, name: str, k: int = 10, first: int = 1024) -> RankJoinQuery:
+def stored(spark: SparkSession, sf_dir: str, name: str, k: int = 10, first: int = 2048, growth: float = 4.0) -> RankJoinQuery:
     """The same on ranked layouts, which sorted access presupposes; written once per session and data."""
     data = name if name in ("w08", "w10") else "uniform"
-    key = (spark.sparkContext.applicationId, sf_dir, data, first)
+    key = (spark.sparkContext.applicationId, sf_dir, data, first, growth)
     if key not in _stored:
         folder = fresh_path(spark, f"ranked-{data}")
-        _stored[key] = [write_ranked(r, f"{folder}/{i}", first=first).relation(spark) for i, r in enumerate(_relations(spark, sf_dir, name))]
+        _stored[key] = [write_ranked(r, f"{folder}/{i}", first, growth).relation(spark) for i, r in enumerate(_relations(spark, sf_dir, name))]
     return RankJoinQuery(_stored[key], TEXTS[name], k)

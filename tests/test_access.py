@@ -152,7 +152,7 @@ def test_a_hot_key_is_reduced_before_it_meets(spark, text):
     df = spark.range(0, rows, 1, 8).selectExpr("id as tid", "if(id % 2 = 0, 0, id % 997) as j", "pmod(hash(id), 1000000) as v", "pmod(hash(id, 1), 1000000) as a", "pmod(hash(id, 2), 1000) as b")
     q = RankJoinQuery([RankedRelation(df)] * 2, text, 1)
     side = promising(q, 0)
-    band = k_skyband(q, side)
+    band = k_skyband(q, side, salts=16)
     plain = k_skyband(q, side, salts=1)
     assert {r.t for r in band.select("t").collect()} == {r.t for r in plain.select("t").collect()}
     # what the last step meets of the hot key: the skybands of its salted parts
