@@ -1,7 +1,7 @@
 """Headline queries, timed; prints one JSON line.
 
-Every cell is one algorithm on one workload: a first run warms up and gives the
-cost figures, the time is the median of three more.  Sorted access reads ranked
+Every cell is one algorithm on one workload: the time is the median of three
+runs, the first of which gives the cost figures too.  Sorted access reads ranked
 layouts that are written once, before any clock runs.
 """
 
@@ -60,9 +60,10 @@ def main() -> None:
             stats.update(result.stats)
             return result
 
+        began = time.perf_counter()
         cost = metrics.spark_cost(spark, run)
-        times = []
-        for _ in range(REPEATS):
+        times = [time.perf_counter() - began]
+        for _ in range(REPEATS - 1):
             began = time.perf_counter()
             run().df.collect()
             times.append(time.perf_counter() - began)

@@ -20,6 +20,8 @@ from .plans import top_k_join
 from .plans.probabilistic import risk_sweep
 
 WORKLOADS = ("w02", "w03", "w04", "w05", "w06", "w08")
+#: Those that the table of measures covers: one, the other and two terms.
+MEASURED = ("w02", "w03", "w04", "w06")
 #: The compared algorithms, and the one-pass plan; the last of the first five at no risk.
 ALGORITHMS = {
     "post_filter": ("post_filter", {}),
@@ -64,7 +66,7 @@ def _once(make: Callable) -> Callable:
 def measures(spark: SparkSession, sf: str) -> DataFrame:
     """One row per workload and algorithm by rounds: rounds, accesses, tuples kept and dropped by kind."""
     rows = []
-    for name in WORKLOADS:
+    for name in MEASURED:
         for algorithm in ("post_filter", "filters", "sp", "asp"):
             s = run(spark, sf, name, algorithm, 10).stats
             rows.append((name, algorithm, s["rounds"], s["sum_depths"], sum(s["retained"]), *(s["pruned_by"][x] for x in ("filter", "dominance", "compacted"))))
@@ -85,7 +87,7 @@ def orderings(spark: SparkSession, sf: str) -> DataFrame:
 
 
 ORDERINGS_SQL = (
-    "select * from (values " + ", ".join(f"('{x}', true, true, true, true)" for x in WORKLOADS) + ") t(workload, reads_no_more, filters_keep_fewer, dominance_keeps_fewer, adaptive_keeps_fewer)"
+    "select * from (values " + ", ".join(f"('{x}', true, true, true, true)" for x in MEASURED) + ") t(workload, reads_no_more, filters_keep_fewer, dominance_keeps_fewer, adaptive_keeps_fewer)"
 )
 
 

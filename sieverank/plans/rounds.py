@@ -97,7 +97,7 @@ class Search:
         q = self.q
         fresh = [self._fresh(i) for i in range(q.n)]
         with ThreadPoolExecutor(q.n) as pool:
-            made = list(pool.map(inheritable_thread_target(self._buffered), range(q.n), fresh))
+            made = list(pool.map(inheritable_thread_target(self.spark)(self._buffered), range(q.n), fresh))
         tagged = [m[0] for m in made]
         for i, (_, _, rows, came, top) in enumerate(made):
             self.pruned["dominance"] += self.sizes[i] + came - rows
@@ -147,7 +147,7 @@ class Search:
         counts = [Observation() for _ in smaller]
         with ThreadPoolExecutor(len(smaller)) as pool:
             write = lambda df, seen: written(df.observe(seen, F.count(F.lit(1)).alias("n")), kind)
-            made = list(pool.map(inheritable_thread_target(write), smaller, counts))
+            made = list(pool.map(inheritable_thread_target(self.spark)(write), smaller, counts))
         self.pruned[kind] += sum(self.sizes)
         self.buffers, self.sizes = [df for df, _ in made], [c.get.get("n", 0) for c in counts]
         self.pruned[kind] -= sum(self.sizes)
