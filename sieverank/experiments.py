@@ -145,7 +145,7 @@ def estimates(spark: SparkSession, sf: str, data: str) -> DataFrame:
     Bounds are scaled by the attribute's measured range (uniform) or mean
     (exponential) over both relations.
     """
-    from .model import RankJoinQuery, feasible, join_all
+    from .model import RankJoinQuery
 
     rels = _data(spark, sf, data)
     both = rels[0].df.select("a").union(rels[1].df.select("a")).agg(F.min("a"), F.max("a"), F.avg("a")).first()
@@ -157,8 +157,8 @@ def estimates(spark: SparkSession, sf: str, data: str) -> DataFrame:
             estimate = selectivity.exponential(term.aggregate, term.compare, term.bound, 2, 1 / both[2])
         else:
             estimate = selectivity.uniform(term.aggregate, term.compare, selectivity.normalise(term.aggregate, term.bound, both[0], both[1], 2), 2)
-        joined = join_all(q, [q.narrow(0), q.narrow(1)])
-        true = feasible(q, joined).count() / joined.count()
+        met, joined = selectivity.satisfied_pairs(q)
+        true = met / joined
         rows.append((text, round(estimate, 9), round(true, 9), round(metrics.estimate_error(estimate, true), 6)))
     return spark.createDataFrame(rows, "term string, estimate double, share double, error double")
 
