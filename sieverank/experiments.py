@@ -149,15 +149,13 @@ def estimates(spark: SparkSession, sf: str, data: str) -> DataFrame:
 
     rels = _data(spark, sf, data)
     both = rels[0].df.select("a").union(rels[1].df.select("a")).agg(F.min("a"), F.max("a"), F.avg("a")).first()
-    rows = []
-    for text in ESTIMATED[data]:
-        q = RankJoinQuery(rels, text, 1)
-        term: Term = q.constraint.terms[0]
+    q, rows = RankJoinQuery(rels, " AND ".join(ESTIMATED[data]), 1), []
+    counts, joined = selectivity.pairs_by_term(q)
+    for text, met, term in zip(ESTIMATED[data], counts, q.constraint.terms, strict=True):
         if data == "clicks":
             estimate = selectivity.exponential(term.aggregate, term.compare, term.bound, 2, 1 / both[2])
         else:
             estimate = selectivity.uniform(term.aggregate, term.compare, selectivity.normalise(term.aggregate, term.bound, both[0], both[1], 2), 2)
-        met, joined = selectivity.satisfied_pairs(q)
         true = met / joined
         rows.append((text, round(estimate, 9), round(true, 9), round(metrics.estimate_error(estimate, true), 6)))
     return spark.createDataFrame(rows, "term string, estimate double, share double, error double")
