@@ -15,7 +15,7 @@ from sieverank.score import Score
 from tests.test_plans import ROW, TEXTS, full_join
 
 SF, SF_OF_DOCUMENTS = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
-BY_LARGEST_VALUES = ["crj_sum_le_brute", "crj_avg_le_brute", "crj_count_le_brute", "crj_max_eq_brute", "crj_max_ge_brute", "crj_max_ge_promising", "crj_max_le_brute", "crj_min_eq_brute", "crj_min_ge_brute", "crj_min_le_brute", "crj_min_le_promising", "crj_sum_eq_brute", "crj_sum_ge_brute", "crj_sum_ge_promising", "crj_sum_gt_brute"]
+BY_LARGEST_VALUES = ["crj_sum_le_brute", "crj_avg_le_brute", "crj_count_le_brute", "crj_max_eq_brute", "crj_max_ge_brute", "crj_max_ge_promising", "crj_max_le_brute", "crj_min_eq_brute", "crj_min_ge_brute", "crj_min_le_brute", "crj_min_le_promising", "crj_sum_eq_brute", "crj_sum_ge_brute", "crj_sum_ge_promising", "crj_sum_gt_brute", "crj_avg_nulls_brute"]
 needs_data = pytest.mark.skipif(not os.path.isdir(SF), reason="no test data here")
 
 
