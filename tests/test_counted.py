@@ -15,7 +15,7 @@ from sieverank.score import Score
 from tests.test_plans import ROW, full_join
 
 SF, SF_OF_DOCUMENTS = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
-COUNTED_ONCE = ["crj_avg_le_brute", "crj_avg_nulls_brute", "crj_sum_eq_brute", "crj_sum_ge_brute", "crj_sum_ge_promising"]
+COUNTED_ONCE = ["crj_avg_le_brute", "crj_avg_nulls_brute", "crj_sum_eq_brute", "crj_sum_ge_brute", "crj_sum_ge_promising", "crj_sum_gt_brute"]
 needs_data = pytest.mark.skipif(not os.path.isdir(SF), reason="no test data here")
 
 
