@@ -5,7 +5,6 @@ import random
 
 import duckdb
 import pytest
-from pyspark.sql import DataFrame
 
 import __spark_entry__ as entry
 from sieverank.filters import inspected, unknown
@@ -20,10 +19,11 @@ needs_data = pytest.mark.skipif(not os.path.isdir(SF), reason="no test data here
 
 
 @pytest.fixture
-def looks(monkeypatch):
+def looks(spark, monkeypatch):
     """Which relations were looked through for signs and nulls apart from the count of values."""
-    seen, first = [], DataFrame.first
-    monkeypatch.setattr(DataFrame, "first", lambda self: seen.append(self.columns) or first(self))
+    frame = type(spark.range(1))  # the class of the session's frames, which has a first() of its own
+    seen, first = [], frame.first
+    monkeypatch.setattr(frame, "first", lambda self: seen.append(self.columns) or first(self))
     return seen
 
 
